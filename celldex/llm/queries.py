@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from celldex.llm import bpe, langid, near_dup, token_file
+from celldex.llm import bpe, chat, decontaminate, fingerprint, html_text, langid, line_dedup, near_dup, span_dedup, token_file
 from celldex.llm.common import table
 
 #: Name of the public vocabulary file, and the id that ends a document in token files.
@@ -20,11 +20,34 @@ def vocabulary_path() -> str:
     return str(_tokenizer_assets.path(VOCABULARY))
 
 
+def op1_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = chat.turn_rows(table(spark, sf_dir, "conversations"))
+    said = "\\### Assistant: </turn> ok"
+    extra = spark.createDataFrame([(-7, 0, "user", said), (-7, 1, "assistant", said)], rows.schema)
+    made = chat.format_turn_rows(rows.unionByName(extra))
+    turns = chat.read_turns(F.col("formatted"))
+    loss = chat.read_loss_texts(F.col("formatted"), F.col("loss_spans"))
+    read = made.select("conv_id", "formatted", turns.alias("turns"), F.array_join(loss, "").alias("loss"))
+    listed = F.array_join(F.transform("turns", lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n"))), "")
+    return read.select(
+        "conv_id",
+        F.size("turns").cast("long").alias("n_turns"),
+        F.sha2(listed, 256).alias("turns_sha256"),
+        F.length("loss").cast("long").alias("loss_chars"),
+        F.sha2("loss", 256).alias("loss_sha256"),
+        F.length("formatted").cast("long").alias("formatted_chars"),
+    )
+
+
 def op2_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     return bpe.encode_decode(docs, vocabulary_path(), outputs=("n_tokens", "ids_sha256", "decoded_sha256"))
 
 
+def op3_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.find_leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op4_token_file(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = token_file.scratch_file(spark)
     token_file.write_token_file(table(spark, sf_dir, "documents"), vocabulary_path(), path, END_ID)
@@ -35,6 +58,10 @@ def op5_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dup.near_duplicates(table(spark, sf_dir, "documents"))
 
 
+def op6_span_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return span_dedup.repeated_spans(table(spark, sf_dir, "documents"))
+
+
 def op7_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     away = langid.held_out(F.col("doc_id"))
@@ -42,9 +69,76 @@ def op7_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return langid.predict(docs, model).select("doc_id", away.alias("held_out"), "lang_pred", "score")
 
 
+def op8_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_text.extract(table(spark, sf_dir, "pages"))
+
+
+def op9_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprint.compare_with_next(table(spark, sf_dir, "documents"))
+
+
+def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.removed_lines(table(spark, sf_dir, "documents"))
+
+
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
+ALL = (op1_chat, op2_bpe, op3_decontaminate, op4_token_file, op5_near_duplicates, op6_span_dedup, op7_language, op8_html_text, op9_fingerprint, op10_line_dedup, pipeline)
+
+#: The chat query in SQL: the template's length is counted from its parts.
+CHAT_SQL = r"""
+WITH src AS (
+  SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
+  UNION ALL SELECT -7, 0, 'user', '\### Assistant: </turn> ok'
+  UNION ALL SELECT -7, 1, 'assistant', '\### Assistant: </turn> ok'
+), one AS (
+  SELECT conv_id, count(*) AS n_turns,
+         string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn, role, text) AS listed,
+         coalesce(string_agg(text, '' ORDER BY turn, role, text) FILTER (WHERE role = 'assistant'), '') AS loss,
+         sum(length('<turn:') + length(url_encode(role)) + 2 + length(text)
+             + length(regexp_replace(text, '<turn:|</turn>', '<turn:+', 'g')) - length(regexp_replace(text, '<turn:|</turn>', '<turn:', 'g'))
+             + length('</turn>') + 2) AS formatted_chars
+  FROM src GROUP BY conv_id)
+SELECT conv_id, CAST(n_turns AS BIGINT) AS n_turns, sha256(listed) AS turns_sha256, CAST(length(loss) AS BIGINT) AS loss_chars,
+       sha256(loss) AS loss_sha256, CAST(formatted_chars AS BIGINT) AS formatted_chars
+FROM one
+"""
+
+#: Line deduplication in SQL: lines within one edit have lengths at most one apart and share a half.
+LINES_SQL = r"""
+WITH parts AS (
+  SELECT doc_id, unnest(string_split(coalesce(text, ''), chr(10))) AS line, generate_subscripts(string_split(coalesce(text, ''), chr(10)), 1) - 1 AS line_no FROM documents
+), l AS (
+  SELECT doc_id, CAST(line_no AS INTEGER) AS line_no, line, row_number() OVER (ORDER BY doc_id NULLS FIRST, line_no) AS nth FROM parts WHERE length(line) >= 16
+), firsts AS (
+  SELECT line, min(nth) AS nth FROM l GROUP BY line
+), h AS (
+  SELECT line, nth, length(line) AS r, left(line, (length(line) - 1) // 2) AS p, right(line, (length(line) - 1) // 2) AS s FROM firsts
+), g AS (
+  SELECT line, nth, length(line) - 1 AS r, left(line, (length(line) - 2) // 2) AS p, right(line, (length(line) - 2) // 2) AS s FROM firsts
+), pairs AS (
+  SELECT a.line AS la, a.nth AS na, b.line AS lb, b.nth AS nb FROM h a JOIN h b ON a.r = b.r AND a.p = b.p AND a.nth <> b.nth
+  UNION SELECT a.line, a.nth, b.line, b.nth FROM h a JOIN h b ON a.r = b.r AND a.s = b.s AND a.nth <> b.nth
+  UNION SELECT a.line, a.nth, b.line, b.nth FROM h a JOIN g b ON a.r = b.r AND a.p = b.p
+  UNION SELECT a.line, a.nth, b.line, b.nth FROM h a JOIN g b ON a.r = b.r AND a.s = b.s
+), close AS (
+  SELECT lb AS line, min(na) AS near FROM (
+    SELECT la, na, lb, nb FROM pairs WHERE levenshtein(la, lb) = 1
+    UNION SELECT lb, nb, la, na FROM pairs WHERE levenshtein(la, lb) = 1) WHERE na < nb GROUP BY lb
+), gone AS (
+  SELECT l.doc_id, l.line_no, CASE WHEN l.nth <> f.nth THEN f.nth ELSE c.near END AS kept, CASE WHEN l.nth <> f.nth THEN 0 ELSE 1 END AS distance
+  FROM l JOIN firsts f USING (line) LEFT JOIN close c USING (line) WHERE l.nth <> f.nth OR c.near IS NOT NULL)
+SELECT gone.doc_id, gone.line_no, k.doc_id AS kept_doc_id, k.line_no AS kept_line_no, gone.distance FROM gone JOIN l k ON k.nth = gone.kept
+"""
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_bpe, op4_token_file, op5_near_duplicates, op7_language)}
+    return {f.__name__: f for f in ALL}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op1_chat": CHAT_SQL, "op10_line_dedup": LINES_SQL}
