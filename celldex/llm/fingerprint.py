@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from celldex.llm.common import prepare, range_bounds, run_of, shuffle_partitions
 
 #: Sub-lexicons; one in SPARSE terms is in each; the band of document frequencies, as shares.
-LEXICONS, SPARSE, LOW, HIGH = 32, 24, 0.0005, 0.2
+LEXICONS, SPARSE, LOW, HIGH = 64, 128, 0.001, 0.1
 #: Terms that a worker counts before it hands the counts on.
 MAX_TERMS = 400_000
 #: No lexicon may be larger: it is broadcast. Terms in at least a share LOW of all documents are
@@ -85,7 +85,11 @@ _SALT = np.random.default_rng(77).integers(0, 1 << 63, LEXICONS, np.int64).astyp
 
 
 def fingerprint(terms: np.ndarray, lex: np.ndarray) -> str:
-    """The fingerprint of sorted distinct term hashes."""
+    """The fingerprint of sorted distinct term hashes.
+
+    A text without a term in any sub-lexicon gets ``=`` and a hash of all its terms.
+    """
+    every = terms
     if len(terms) and len(lex):
         at = np.minimum(np.searchsorted(lex, terms), len(lex) - 1)
         terms = terms[lex[at] == terms]
@@ -94,18 +98,21 @@ def fingerprint(terms: np.ndarray, lex: np.ndarray) -> str:
     mixed = terms[None, :] * _SALT[:, None]
     mixed ^= mixed >> np.uint64(32)
     member = (mixed * _MUL) >> np.uint64(40)
-    out = []
-    for mine in member % np.uint64(SPARSE) == 0:
-        kept = terms[mine]
-        out.append(f"{xxhash.xxh32_intdigest(kept.astype('<u8').tobytes()):08x}" if len(kept) else "-")
-    return ".".join(out)
+    row, col = np.nonzero(member % np.uint64(SPARSE) == 0)
+    if not len(row):
+        return f"={xxhash.xxh3_64_hexdigest(every.astype('<u8').tobytes())}"
+    cuts = np.searchsorted(row, np.arange(LEXICONS + 1)).tolist()
+    kept = memoryview(terms[col].astype("<u8").tobytes())
+    return ".".join([f"{xxhash.xxh32_intdigest(kept[8 * lo : 8 * hi]):08x}" if lo < hi else "-" for lo, hi in zip(cuts, cuts[1:], strict=False)])
 
 
 def likeness(a: str, b: str) -> float:
-    """Share of sub-lexicons with a term of either text in which both have the same hash; no such
-    sub-lexicon: 1 for equal fingerprints, which have no term at all, else 0."""
+    """Share of sub-lexicons with a term of either text in which both have the same hash; where
+    one has no term in any, 1 for equal fingerprints and else 0."""
+    if a[0] == "=" or b[0] == "=":
+        return float(a == b)
     pairs = [(x, y) for x, y in zip(a.split("."), b.split("."), strict=True) if x != "-" or y != "-"]
-    return sum(x == y for x, y in pairs) / len(pairs) if pairs else 1.0
+    return sum(x == y for x, y in pairs) / len(pairs)
 
 
 def fingerprints(docs: DataFrame, lex: np.ndarray | None = None) -> DataFrame:
