@@ -1,0 +1 @@
+"""A PySpark-native engine for points: cell directories over space-partitioning trees."""
