@@ -11,21 +11,29 @@ from pyspark.sql import functions as F
 
 #: (column step, row step) of the eight directions.
 DIRECTIONS = {"E": (1, 0), "N": (0, 1), "W": (-1, 0), "S": (0, -1), "NE": (1, 1), "SE": (1, -1), "SW": (-1, -1), "NW": (-1, 1)}
-_SPREAD = ((16, 0x0000FFFF0000FFFF), (8, 0x00FF00FF00FF00FF), (4, 0x0F0F0F0F0F0F0F0F), (2, 0x3333333333333333), (1, 0x5555555555555555))
+#: A byte with its bits spread to the even places, and the even bits of a byte put together. Tables keep
+#: expressions short: masks and shifts would repeat their operand many times over.
+_SPREAD = [sum((v >> b & 1) << (2 * b) for b in range(8)) for v in range(256)]
+_EVEN = [sum((v >> (2 * b) & 1) << b for b in range(4)) for v in range(256)]
+
+
+def _looked_up(v: Column, rule: list[int], width: int, chunks: int) -> Column:
+    """Each byte of v replaced by its entry, of ``width`` bits."""
+    out = None
+    for i in range(chunks):
+        byte = (F.shiftright(v, 8 * i) if i else v).bitwiseAND(F.lit(255)).cast("int")
+        part = F.get(F.lit(rule).cast("array<long>"), byte)
+        part = F.shiftleft(part, width * i) if i else part
+        out = part if out is None else out.bitwiseOR(part)
+    return out
 
 
 def _spread(v: Column) -> Column:
-    v = v.cast("long")
-    for by, mask in _SPREAD:
-        v = v.bitwiseOR(F.shiftleft(v, by)).bitwiseAND(F.lit(mask))
-    return v
+    return _looked_up(v.cast("long"), _SPREAD, 16, 3)
 
 
 def _gather(v: Column) -> Column:
-    v = v.bitwiseAND(F.lit(_SPREAD[-1][1]))
-    for (by, _), (_, mask) in zip(reversed(_SPREAD), reversed(((0, 0x00000000FFFFFFFF), *_SPREAD[:-1])), strict=True):
-        v = v.bitwiseOR(F.shiftright(v, by)).bitwiseAND(F.lit(mask))
-    return v.cast("int")
+    return _looked_up(v, _EVEN, 4, 6).cast("int")
 
 
 def zcode(ix: Column, iy: Column) -> Column:

@@ -119,8 +119,15 @@ def adjacency(tree: Tree, of: DataFrame | None = None) -> DataFrame:
     """
     last = tree.space.side - 1
     src = (of if of is not None else tree.leaves).select(F.col("leaf_id").alias("own_id"), "x0", "y0", "x1", "y1")
-    rows = F.flatten(F.array(*(F.transform(F.sequence(F.col("x0") - 1, F.col("x1") + 1), lambda c, r=r: F.struct(c.alias("ix"), r.alias("iy"))) for r in (F.col("y0") - 1, F.col("y1") + 1))))
-    cols = F.flatten(F.array(*(F.transform(F.sequence("y0", "y1"), lambda r, c=c: F.struct(c.alias("ix"), r.alias("iy"))) for c in (F.col("x0") - 1, F.col("x1") + 1))))
+
+    def row(r: Column) -> Column:
+        return F.transform(F.sequence(F.col("x0") - 1, F.col("x1") + 1), lambda c: F.struct(c.alias("ix"), r.alias("iy")))
+
+    def column(c: Column) -> Column:
+        return F.transform(F.sequence("y0", "y1"), lambda r: F.struct(c.alias("ix"), r.alias("iy")))
+
+    rows = F.concat(row(F.col("y0") - 1), row(F.col("y1") + 1))
+    cols = F.concat(column(F.col("x0") - 1), column(F.col("x1") + 1))
     ring = src.withColumn("cell", F.explode(F.concat(rows, cols))).select("own_id", "x0", "y0", "x1", "y1", "cell.ix", "cell.iy").where(F.col("ix").between(0, last) & F.col("iy").between(0, last))
     corner = ~F.col("ix").between(F.col("x0"), F.col("x1")) & ~F.col("iy").between(F.col("y0"), F.col("y1"))
     ring = ring.select("own_id", zcode(F.col("ix"), F.col("iy")).alias("z"), corner.alias("corner"))
