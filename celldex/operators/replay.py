@@ -57,12 +57,8 @@ def replay(points: DataFrame, space: Space, capacity: int, split_rule: str = "ov
 def build_costs(played: DataFrame, space: Space) -> DataFrame:
     """A row for each structure: inserts, node visits, look-ups, pointer writes, initial writes, repairs, hops."""
     one = played.agg(F.count("*").alias("n"), F.sum("qt_visits").alias("visits"), F.sum("dqe_writes").alias("writes"), F.sum(F.col("dql_repair").cast("long")).alias("repairs"), F.sum("dql_hops").cast("long").alias("hops"))
-    z = F.lit(0).cast("long")
-    c = F.lit(space.cells).cast("long")
-    rows = F.array(
-        F.struct(F.lit("grid").alias("structure"), F.col("n").alias("inserts"), z.alias("node_visits"), F.col("n").alias("lookups"), z.alias("pointer_writes"), z.alias("initial_writes"), z.alias("repairs"), z.alias("hops")),
-        F.struct(F.lit("tree"), F.col("n"), F.col("visits"), z, z, z, z, z),
-        F.struct(F.lit("eager"), F.col("n"), z, F.col("n"), F.col("writes"), c, z, z),
-        F.struct(F.lit("lazy"), F.col("n"), z, F.col("n"), z, c, F.col("repairs"), F.col("hops")),
+    return one.selectExpr(
+        "stack(4, 'grid', n, 0L, n, 0L, 0L, 0L, 0L, 'tree', n, visits, 0L, 0L, 0L, 0L, 0L, "
+        f"'eager', n, 0L, n, writes, {space.cells}L, 0L, 0L, 'lazy', n, 0L, n, 0L, {space.cells}L, repairs, hops) "
+        "AS (structure, inserts, node_visits, lookups, pointer_writes, initial_writes, repairs, hops)"
     )
-    return one.select(F.explode(rows).alias("r")).select("r.*")

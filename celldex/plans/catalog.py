@@ -520,8 +520,8 @@ def _replay_ctes(n: str, cap: int) -> list[str]:
     return [
         oracle.cells(n, L),
         f"pre AS (SELECT obj_id, CAST(d AS BIGINT) AS depth, ix >> ({L} - d) AS px, iy >> ({L} - d) AS py, row_number() OVER (PARTITION BY d, ix >> ({L} - d), iy >> ({L} - d) ORDER BY obj_id) AS nth FROM cell CROSS JOIN (SELECT unnest(range(0, {L})) AS d))",
-        f"splits AS (SELECT depth, px, py, obj_id AS at FROM pre WHERE nth = {cap + 1})",
-        "met AS (SELECT p.obj_id, count(s.at) AS depth_at_access FROM pre p LEFT JOIN splits s ON s.depth = p.depth AND s.px = p.px AND s.py = p.py AND s.at < p.obj_id GROUP BY p.obj_id)",
+        f"splits AS (SELECT depth, px, py, obj_id AS came FROM pre WHERE nth = {cap + 1})",
+        "met AS (SELECT p.obj_id, count(s.came) AS depth_at_access FROM pre p LEFT JOIN splits s ON s.depth = p.depth AND s.px = p.px AND s.py = p.py AND s.came < p.obj_id GROUP BY p.obj_id)",
         "seen AS (SELECT c.obj_id, c.ix, c.iy, m.depth_at_access, m.depth_at_access - coalesce(lag(m.depth_at_access) OVER (PARTITION BY c.ix, c.iy ORDER BY c.obj_id), 0) AS hops FROM cell c JOIN met m USING (obj_id))",
     ]
 
@@ -534,7 +534,7 @@ def _played(n: str, cap: int) -> Query:
 def _build_replay(n):
     cap = 32
     sql = f"""SELECT c.obj_id AS seq, c.obj_id, {oracle.code('c.ix', 'c.iy', L)} AS z, CAST(c.depth_at_access AS INTEGER) AS depth_at_access, CAST(c.depth_at_access + 1 AS INTEGER) AS qt_visits, c.hops <> 0 AS dql_repair, CAST(c.hops AS INTEGER) AS dql_hops,
-      CAST(coalesce(m.k, 0) AS INTEGER) AS splits_triggered, CAST(coalesce(m.w, 0) AS BIGINT) AS dqe_writes FROM seen c LEFT JOIN (SELECT at, count(*) AS k, sum(CAST(1 AS BIGINT) << (2 * ({L} - depth))) AS w FROM splits GROUP BY at) m ON m.at = c.obj_id"""
+      CAST(coalesce(m.k, 0) AS INTEGER) AS splits_triggered, CAST(coalesce(m.w, 0) AS BIGINT) AS dqe_writes FROM seen c LEFT JOIN (SELECT came, count(*) AS k, sum(CAST(1 AS BIGINT) << (2 * ({L} - depth))) AS w FROM splits GROUP BY came) m ON m.came = c.obj_id"""
     return f"build_replay_{n}", _played(n, cap), with_sql(*_replay_ctes(n, cap), sql)
 
 
