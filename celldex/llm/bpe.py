@@ -33,8 +33,6 @@ from celldex.llm.common import doc_chunks, prepare
 #: Symbols are bytes, as characters below 256; one that ends a word is moved up by this much.
 END = 0x100
 END_MARK = "</w>"
-#: Distinct words and runs between white space in each of the two generations a worker remembers.
-MAX_KNOWN = 400_000
 
 #: The pattern of the vocabulary file, with its white space class written out.
 SPACE = r"\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
@@ -59,6 +57,9 @@ def byte_symbols() -> list[str]:
 class WordBpe:
     """Encoder and decoder for one vocabulary file; holds caches, so one for each process."""
 
+    #: Distinct words and runs between white space in each of the two generations it remembers.
+    max_known = 150_000
+
     def __init__(self, path: str):
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
@@ -212,7 +213,7 @@ class WordBpe:
         runs = text.split()
         parts = list(map(self.known.get, runs))
         if None in parts:
-            if len(self.known) > MAX_KNOWN:
+            if len(self.known) > self.max_known:
                 self.older, self.known = self.known, {}
             at = -1
             for _ in range(parts.count(None)):

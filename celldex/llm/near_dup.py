@@ -39,6 +39,9 @@ TRIPLE_BITS, SEED = 14, 20240501
 #: Counters that one row of the frequency table carries between tasks.
 SLICE = 1 << 14
 
+#: Words whose hashes a worker remembers.
+MAX_WORDS = 200_000
+
 _MUL = np.uint64(0x9E3779B97F4A7C15)
 _WORDS: dict[str, int] = {}
 
@@ -48,7 +51,7 @@ def word_hashes(words: list[str]) -> np.ndarray:
     global _WORDS
     got = list(map(_WORDS.get, words))
     if None in got:
-        if len(_WORDS) > 500_000:
+        if len(_WORDS) > MAX_WORDS:
             _WORDS = {}
         at = -1
         for _ in range(got.count(None)):

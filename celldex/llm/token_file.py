@@ -150,6 +150,8 @@ class Codec:
 class LibraryWords(WordBpe):
     """The same text handling, each distinct word encoded by the tokenizers library."""
 
+    max_known = 400_000
+
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
