@@ -38,12 +38,15 @@ def changes(old: Tree, new: Tree) -> DataFrame:
 def merge_pass(leaves: DataFrame, levels: int, merge_at: int) -> DataFrame:
     """(depth, prefix, n) after each four sibling leaves that hold at most merge_at points became one,
     for as long as there are such. Deepest siblings first, so one step for each level is enough."""
-    now = leaves
+    from celldex.operators.rangeq import _fresh
+
+    now = _fresh(leaves)
     for d in range(levels, 0, -1):
         here = now.where(F.col("depth") == d).withColumn("up", F.floor(F.col("prefix") / 4).cast("long"))
         fit = here.groupBy("up").agg(F.count("*").alias("c"), F.sum("n").alias("n")).where((F.col("c") == 4) & (F.col("n") <= merge_at))
         kept = here.join(fit.select("up"), "up", "left_anti").select("depth", "prefix", "n")
-        now = now.where(F.col("depth") != d).unionByName(kept).unionByName(fit.select(F.lit(d - 1).alias("depth"), F.col("up").alias("prefix"), "n"))
+        # each level refers to the one below three times, so its lineage is cut
+        now = _fresh(now.where(F.col("depth") != d).unionByName(kept).unionByName(fit.select(F.lit(d - 1).alias("depth"), F.col("up").alias("prefix"), "n")))
     return now
 
 
