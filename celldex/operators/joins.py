@@ -23,14 +23,23 @@ def distance_join(points: DataFrame, space: Space, eps: float, metric: str = "eu
     return cell.join(far, ["gx", "gy"]).where("obj_id < b_id").select(F.col("obj_id").alias("a_id"), "b_id", d.alias("dist")).where(F.col("dist") <= eps)
 
 
-def asof_join(left: DataFrame, right: DataFrame, at: str, value: str, by: list[str] | None = None) -> DataFrame:
-    """left with the value of the last right row at or before it (by group): one union and one window."""
-    keys = by or []
-    a = left.withColumns({"__side": F.lit(1), "__v": F.lit(None).cast(right.schema[value].dataType)})
-    b = right.select(*keys, at, F.lit(0).alias("__side"), F.col(value).alias("__v"))
+def asof_join(left: DataFrame, right: DataFrame, at: str, value: str, by: list[str] | None = None, width: int = 1 << 20) -> DataFrame:
+    """left with the value of the last right row at or before it (by group).
+
+    The axis is cut into buckets of a width: rows look back within their bucket, and a table with one row
+    for each bucket hands on the last value of the buckets before, so no task holds a whole group.
+    """
+    keys = [*(by or []), "__bucket"]
+    bucket = F.floor(F.col(at) / width)
+    a = left.withColumns({"__side": F.lit(1), "__v": F.lit(None).cast(right.schema[value].dataType), "__bucket": bucket})
+    b = right.select(*(by or []), at, F.lit(0).alias("__side"), F.col(value).alias("__v"), bucket.alias("__bucket"))
     both = a.unionByName(b, allowMissingColumns=True)
     w = Window.partitionBy(*keys).orderBy(at, "__side").rowsBetween(Window.unboundedPreceding, 0)
-    return both.withColumn(value, F.last("__v", ignorenulls=True).over(w)).where("__side = 1").drop("__side", "__v")
+    last = both.groupBy(*keys).agg(F.max_by("__v", F.when(F.col("__side") == 0, F.col(at))).alias("__end"))
+    before = Window.partitionBy(*(by or [])).orderBy("__bucket").rowsBetween(Window.unboundedPreceding, -1)
+    carried = last.select(*keys, F.last("__end", ignorenulls=True).over(before).alias("__carried"))
+    held = both.withColumn("__own", F.last("__v", ignorenulls=True).over(w)).where("__side = 1").join(carried, keys)
+    return held.withColumn(value, F.coalesce("__own", "__carried")).drop("__side", "__v", "__bucket", "__own", "__carried")
 
 
 def interval_join(points: DataFrame, intervals: DataFrame, at: str, lo: str, hi: str, width: int) -> DataFrame:
