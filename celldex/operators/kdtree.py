@@ -107,3 +107,69 @@ def check(leaves: DataFrame, space: Space) -> DataFrame:
     """One row: cells covered in all less cells of the space (0 if the leaves tile it), and leaves over capacity area 0."""
     area = (F.col("x1") - F.col("x0") + 1).cast("long") * (F.col("y1") - F.col("y0") + 1)
     return leaves.agg((F.sum(area) - F.lit(space.cells)).alias("area_excess"), F.count_if(area < 1).alias("torn"), F.count("*").alias("leaves"), F.sum("n").alias("points"))
+
+
+# ---------------------------------------------------------------- searching cell-aligned leaves
+
+
+def _dealt(df: DataFrame, space: Space, depth: int, x0: str, y0: str, x1: str, y1: str) -> DataFrame:
+    """df with a row (bx, by) for each coarse square that a cell rectangle meets."""
+    up = space.levels - depth
+    out = df.withColumn("bx", F.explode(F.sequence(F.shiftright(x0, up), F.shiftright(x1, up))))
+    return out.withColumn("by", F.explode(F.sequence(F.shiftright(y0, up), F.shiftright(y1, up))))
+
+
+def assign(points: DataFrame, leaves: DataFrame, space: Space, bucket_depth: int = 6) -> DataFrame:
+    """points with ix, iy, z and their leaf_id: occupied cells find their leaves by coarse squares, then points join on the cell."""
+    from celldex.functions.space import with_cells
+
+    up = space.levels - min(bucket_depth, space.levels)
+    held = _dealt(leaves.select("leaf_id", "x0", "y0", "x1", "y1"), space, space.levels - up, "x0", "y0", "x1", "y1")
+    placed = with_cells(points, space)
+    cells = placed.select("z", "ix", "iy").distinct().withColumns({"bx": F.shiftright("ix", up), "by": F.shiftright("iy", up)})
+    owner = cells.join(held, ["bx", "by"]).where("ix BETWEEN x0 AND x1 AND iy BETWEEN y0 AND y1").select("z", "leaf_id")
+    return placed.join(owner, "z")
+
+
+def leaves_in(boxes: DataFrame, leaves: DataFrame, space: Space, bucket_depth: int = 6) -> DataFrame:
+    """boxes (q_id, cx0, cy0, cx1, cy1, …) with each leaf they meet, once: in the first square they share."""
+    d = min(bucket_depth, space.levels)
+    up = space.levels - d
+    b = _dealt(boxes, space, d, "cx0", "cy0", "cx1", "cy1")
+    met = b.join(_dealt(leaves.select("leaf_id", "x0", "y0", "x1", "y1"), space, d, "x0", "y0", "x1", "y1"), ["bx", "by"])
+    first = (F.col("bx") == F.shiftright(F.greatest("x0", "cx0"), up)) & (F.col("by") == F.shiftright(F.greatest("y0", "cy0"), up))
+    return met.where(first & F.expr("x0 <= cx1 AND x1 >= cx0 AND y0 <= cy1 AND y1 >= cy0")).drop("bx", "by")
+
+
+def range_search(ranges: DataFrame, leaves: DataFrame, points: DataFrame, space: Space) -> DataFrame:
+    """q_id, obj_id, x, y by way of the leaves that each range meets."""
+    from celldex.operators.grid import range_cells
+
+    met = leaves_in(range_cells(ranges, space).select("q_id", "cx0", "cy0", "cx1", "cy1"), leaves, space).select("q_id", "leaf_id")
+    box = ranges.select("q_id", "qx", "qy", "qw", "qh")
+    held = assign(points, leaves, space).select("leaf_id", "obj_id", "x", "y")
+    hit = "x BETWEEN qx AND qx + qw AND y BETWEEN qy AND qy + qh"
+    return met.join(box, "q_id").join(held, "leaf_id").where(hit).select("q_id", "obj_id", "x", "y")
+
+
+def nearest(probes: DataFrame, leaves: DataFrame, points: DataFrame, space: Space, k: int) -> DataFrame:
+    """q_id, rank, obj_id, dist: the bound comes from counts of squares, the leaves within it are opened."""
+    from celldex.functions.cells import dist
+    from celldex.functions.space import axis_index
+    from celldex.operators import knn
+    from celldex.operators.quadtree import Tree
+
+    counts = Tree(space, 0, leaves, leaves, cell_counts(points, space))
+    near = knn.bounds(probes, counts, k).select("q_id", "qx", "qy", F.coalesce("bound", F.lit(float("inf"))).alias("bound"))
+
+    def edge(q: str, sign: int, low: float, high: float, step: float):
+        v = F.least(F.greatest(F.col(q) + F.col("bound") * sign, F.lit(low)), F.lit(high))
+        return axis_index(v, low, step, space.side, "clamp")
+
+    box = near.withColumns({
+        "cx0": edge("qx", -1, space.min_x, space.max_x, space.cell_w), "cx1": edge("qx", 1, space.min_x, space.max_x, space.cell_w),
+        "cy0": edge("qy", -1, space.min_y, space.max_y, space.cell_h), "cy1": edge("qy", 1, space.min_y, space.max_y, space.cell_h),
+    })
+    held = assign(points, leaves, space).select("leaf_id", "obj_id", "x", "y")
+    d = leaves_in(box, leaves, space).select("q_id", "qx", "qy", "leaf_id").join(held, "leaf_id").withColumn("dist", dist(F.col("qx"), F.col("qy"), F.col("x"), F.col("y")))
+    return knn.top(d, k).select("q_id", "rank", "obj_id", "dist")
