@@ -150,12 +150,15 @@ class Codec:
 class LibraryWords(WordBpe):
     """The same text handling, each distinct word encoded by the tokenizers library."""
 
-    max_known = 400_000
+    max_known = 200_000
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         super().__init__(path)
+        # the library does the merging, so the tables for it need not be kept
+        for unused in ("automaton", "by_symbols", "merge_of", "parts", "rank", "symbols", "sizes", "decimal", "_pairs", "_shorter"):
+            delattr(self, unused)
         self.model = Tokenizer.from_file(path).model
         self.alphabet = str.maketrans({chr(b): c for b, c in enumerate(_byte_symbols())})
 
