@@ -150,7 +150,7 @@ class Codec:
 class LibraryWords(WordBpe):
     """The same text handling, each distinct word encoded by the tokenizers library."""
 
-    max_known = 200_000
+    max_known = 300_000
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
