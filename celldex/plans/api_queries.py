@@ -9,8 +9,8 @@ from celldex.index import CellIndex
 from celldex.operators import kdtree
 from celldex.operators.grid import range_cells
 from celldex.plans import oracle
-from celldex.plans.catalog import CAP, K, L, N_PROBES, _knn_sql, _range_sql, add, probe_rows, pts, range_rows, rounded, space, tree, with_sql
-from celldex.plans.workload import MAX_PROBES
+from celldex.plans.catalog import CAP, L, N_PROBES, _knn_sql, _range_sql, add, add_knn, add_probed, probe_rows, pts, range_rows, rounded, space, tree, with_sql
+from celldex.plans.workload import MAX_PROBES, SIZES
 from celldex.streaming.live import shared_folder
 
 KD_CAP, KD_DEPTH = 64, 9
@@ -21,8 +21,8 @@ def kd_leaves(s, d, n):
 
 
 for _n in ("move", "ship"):
-    add(f"range_objects_kd_{_n}", lambda s, d, n=_n: kdtree.range_search(range_rows(s, d, n), kd_leaves(s, d, n), pts(s, d, n), space(n)), _range_sql(_n))
-    add(f"knn_kd_{_n}", lambda s, d, n=_n: rounded(kdtree.nearest(probe_rows(s, d, n, N_PROBES), kd_leaves(s, d, n), pts(s, d, n), space(n), K)), _knn_sql(_n))
+    add_probed(f"range_objects_kd_{_n}", lambda s, d, m, n=_n: kdtree.range_search(range_rows(s, d, n, m), kd_leaves(s, d, n), pts(s, d, n), space(n)), _range_sql(_n))
+    add_knn(f"knn_kd_{_n}", lambda s, d, m, k, n=_n: rounded(kdtree.nearest(probe_rows(s, d, n, m), kd_leaves(s, d, n), pts(s, d, n), space(n), k)), _knn_sql(_n))
 
 
 def _locate_kd(s, d):
@@ -34,23 +34,23 @@ def _locate_kd(s, d):
 add("locate_kd_directory", _locate_kd, f"SELECT CAST({MAX_PROBES} AS BIGINT) AS probes, CAST({MAX_PROBES} AS BIGINT) AS located")
 
 
-def _saved(s, d):
+def _saved(s, d, m):
     path = f"{shared_folder(s)}/index"
     CellIndex.build(pts(s, d, "move"), space("move"), CAP).save(path, 8)
-    return CellIndex.load(s, path).range(range_rows(s, d, "move"))
+    return CellIndex.load(s, path).range(range_rows(s, d, "move", m))
 
 
-add("op_write_read", _saved, _range_sql("move"))
+add_probed("op_write_read", _saved, _range_sql("move"))
 
 
-def _lived(s, d):
+def _lived(s, d, m):
     """Half of the points built in, the rest inserted, a third deleted, the answers counted."""
     p = pts(s, d, "time")
     i = CellIndex.build(p.where("obj_id % 2 = 0"), space("time"), CAP).insert(p.where("obj_id % 2 = 1")).delete(p.where("obj_id % 3 = 0"))
-    return i.range_count(range_rows(s, d, "time"))
+    return i.range_count(range_rows(s, d, "time", m))
 
 
-add("index_insert_delete", _lived, with_sql(oracle.cells("time", L), oracle.probes("time", L, N_PROBES), oracle.ranges("time", L, (1, 2, 4, 8, 16, 32, 64)), f"SELECT r0.q_id, count(p.obj_id) AS n FROM rng r0 LEFT JOIN box r ON r.q_id = r0.q_id LEFT JOIN cell p ON {oracle.HIT} AND p.obj_id % 3 <> 0 GROUP BY r0.q_id"))
+add_probed("index_insert_delete", _lived, with_sql(oracle.cells("time", L), oracle.probes("time", L, N_PROBES), oracle.ranges("time", L, (1, 2, 4, 8, 16, 32, 64)), f"SELECT r0.q_id, count(p.obj_id) AS n FROM rng r0 LEFT JOIN box r ON r.q_id = r0.q_id LEFT JOIN cell p ON {oracle.HIT} AND p.obj_id % 3 <> 0 GROUP BY r0.q_id"))
 
 
 def _sql_cells(s, d):
@@ -70,12 +70,13 @@ def _sql_gap(s, d):
 add("sqlfn_gap_and_box", _sql_gap, with_sql(oracle.cells("move", L), "SELECT obj_id, round(sqrt(pow(greatest(100.0 - x, x - 200.0, 0.0), 2) + pow(greatest(100.0 - y, y - 150.0, 0.0), 2)), 6) AS gap, x BETWEEN 100 AND 200 AND y BETWEEN 100 AND 150 AS inside FROM cell"))
 
 
-def _udtf_range(s, d):
+def _udtf_range(s, d, m):
     sqlapi.register(s)
-    return s.sql("SELECT q_id, c.ix, c.iy FROM {b} b, LATERAL range_cells(b.cx0, b.cy0, b.cx1, b.cy1) c", b=range_cells(range_rows(s, d, "move", (1, 2, 4, 8)), space("move")))
+    sizes = (1, 2, 4, 8) if m < MAX_PROBES else SIZES
+    return s.sql("SELECT q_id, c.ix, c.iy FROM {b} b, LATERAL range_cells(b.cx0, b.cy0, b.cx1, b.cy1) c", b=range_cells(range_rows(s, d, "move", m, sizes), space("move")))
 
 
-add("udtf_range_cells", _udtf_range, with_sql(oracle.cells("move", L), oracle.probes("move", L, N_PROBES), oracle.ranges("move", L, (1, 2, 4, 8)), "e AS (SELECT q_id, unnest(range(cx0, cx1 + 1)) AS ix, cy0, cy1 FROM box)", "SELECT q_id, CAST(ix AS INTEGER) AS ix, CAST(unnest(range(cy0, cy1 + 1)) AS INTEGER) AS iy FROM e"))
+add_probed("udtf_range_cells", _udtf_range, with_sql(oracle.cells("move", L), oracle.probes("move", L, N_PROBES), oracle.ranges("move", L, (1, 2, 4, 8)), "e AS (SELECT q_id, unnest(range(cx0, cx1 + 1)) AS ix, cy0, cy1 FROM box)", "SELECT q_id, CAST(ix AS INTEGER) AS ix, CAST(unnest(range(cy0, cy1 + 1)) AS INTEGER) AS iy FROM e"))
 
 
 def _udtf_quadrants(s, d):

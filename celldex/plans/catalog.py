@@ -16,6 +16,7 @@ from celldex.plans import cost, oracle, workload
 from celldex.sources.points import POINT_SETS, point_set, sample_points, table
 
 L, CAP = workload.ORACLE
+#: Probes of the queries that are held against SQL; their names end in _first50.
 N_PROBES = 50
 THREE = ("move", "time", "ship")
 
@@ -32,12 +33,39 @@ def add(name: str, run: Query, sql: str | None = None) -> None:
         SQL[name] = sql
 
 
-def each(names: tuple[str, ...]):
+def add_probed(name: str, run: Callable[[SparkSession, str, int], DataFrame], sql: str | None = None, first: int = N_PROBES) -> None:
+    """Register run(spark, sf, number of probes) over all probes, and over the first few that its SQL reads."""
+    add(name, lambda s, d: run(s, d, workload.MAX_PROBES))
+    if sql is not None:
+        add(f"{name}_first{first}", lambda s, d: run(s, d, first), sql)
+
+
+def every_k(run: Callable[[SparkSession, str, int, int], DataFrame]) -> Query:
+    """run(spark, sf, number of probes, k) over all probes for each k, with the column k."""
+
+    def whole(s, d):
+        out = None
+        for k in workload.KS:
+            one = run(s, d, workload.MAX_PROBES, k).withColumn("k", F.lit(k))
+            out = one if out is None else out.unionByName(one)
+        return out
+
+    return whole
+
+
+def add_knn(name: str, run: Callable[[SparkSession, str, int, int], DataFrame], sql: str | None = None, first: int = N_PROBES) -> None:
+    """Register a k-NN query over all probes and every k, and with k = K over the first few probes that its SQL reads."""
+    add(name, every_k(run))
+    if sql is not None:
+        add(f"{name}_first{first}", lambda s, d: run(s, d, first, K), sql)
+
+
+def each(names: tuple[str, ...], how=add):
     """Register what a function gives for each point set: (key, query, SQL or None)."""
 
     def wrap(make):
         for n in names:
-            add(*make(n))
+            how(*make(n))
         return make
 
     return wrap
@@ -59,8 +87,8 @@ def probe_rows(spark: SparkSession, sf: str, name: str, n: int = workload.MAX_PR
     return workload.probes(pts(spark, sf, name), space(name), n)
 
 
-def range_rows(spark: SparkSession, sf: str, name: str, sizes: tuple[int, ...] = workload.SIZES) -> DataFrame:
-    return workload.ranges(probe_rows(spark, sf, name, N_PROBES), space(name), sizes)
+def range_rows(spark: SparkSession, sf: str, name: str, n: int = workload.MAX_PROBES, sizes: tuple[int, ...] = workload.SIZES) -> DataFrame:
+    return workload.ranges(probe_rows(spark, sf, name, n), space(name), sizes)
 
 
 def rounded(df: DataFrame) -> DataFrame:
@@ -332,44 +360,45 @@ add("adjacent_leaves", lambda s, d: D.adjacency(tree(s, d, "move")), with_sql(or
 
 
 def _leaves_in(n: str, plan: str, sizes: tuple[int, ...] = workload.SIZES):
-    def run(s, d):
+    def run(s, d, m):
         t = tree(s, d, n)
-        return rangeq.leaves_in_ranges(range_rows(s, d, n, sizes), t.pinned() if plan in ("tree", "frontier", "kernel") else t, plan)
+        # only the SQL of the first probes has fewer sizes
+        return rangeq.leaves_in_ranges(range_rows(s, d, n, m, sizes if m < workload.MAX_PROBES else workload.SIZES), t.pinned() if plan in ("tree", "frontier", "kernel") else t, plan)
 
     sql = f"SELECT r.q_id, l.leaf_id, {oracle.covered(n, L)} AS covered FROM box r JOIN leaf l ON {oracle.OVERLAP}"
     return f"range_leaves_{plan}_{n}", run, with_sql(oracle.tree(n, L, CAP), oracle.probes(n, L, N_PROBES), oracle.ranges(n, L, sizes), sql)
 
 
 for _n in THREE:
-    add(*_leaves_in(_n, "cells"))
-    add(*_leaves_in(_n, "kernel"))
-    add(*_leaves_in(_n, "tree"))
-add(*_leaves_in("move", "frontier", (1, 2, 4, 8)))
+    add_probed(*_leaves_in(_n, "cells"))
+    add_probed(*_leaves_in(_n, "kernel"))
+    add_probed(*_leaves_in(_n, "tree"))
+add_probed(*_leaves_in("move", "frontier", (1, 2, 4, 8)))
 
 
 def _range_sql(n: str, hit: str = oracle.HIT, anchor: str = "lower_left", cols: str = "r.q_id, p.obj_id, p.x, p.y") -> str:
     return with_sql(oracle.cells(n, L), oracle.probes(n, L, N_PROBES), oracle.ranges(n, L, workload.SIZES, anchor), f"SELECT {cols} FROM box r JOIN cell p ON {hit}")
 
 
-@each(THREE)
+@each(THREE, add_probed)
 def _range_objects(n):
-    return f"range_objects_{n}", lambda s, d: rangeq.search(range_rows(s, d, n), tree(s, d, n), pts(s, d, n)).select("q_id", "obj_id", "x", "y"), _range_sql(n)
+    return f"range_objects_{n}", lambda s, d, m: rangeq.search(range_rows(s, d, n, m), tree(s, d, n), pts(s, d, n)).select("q_id", "obj_id", "x", "y"), _range_sql(n)
 
 
-@each(THREE)
+@each(THREE, add_probed)
 def _range_grid(n):
-    return f"range_objects_grid_{n}", lambda s, d: G.range_search(range_rows(s, d, n), G.build(pts(s, d, n), space(n)), space(n)), _range_sql(n)
+    return f"range_objects_grid_{n}", lambda s, d, m: G.range_search(range_rows(s, d, n, m), G.build(pts(s, d, n), space(n)), space(n)), _range_sql(n)
 
 
-add("range_half_open", lambda s, d: rangeq.search(range_rows(s, d, "move"), tree(s, d, "move"), pts(s, d, "move"), half_open=True).select("q_id", "obj_id", "x", "y"), _range_sql("move", "p.x >= r.qx AND p.x < r.qx + r.qw AND p.y >= r.qy AND p.y < r.qy + r.qh"))
-add("range_center", lambda s, d: rangeq.search(range_rows(s, d, "move"), tree(s, d, "move"), pts(s, d, "move"), anchor="center").select("q_id", "obj_id", "x", "y"), _range_sql("move", anchor="center"))
+add_probed("range_half_open", lambda s, d, m: rangeq.search(range_rows(s, d, "move", m), tree(s, d, "move"), pts(s, d, "move"), half_open=True).select("q_id", "obj_id", "x", "y"), _range_sql("move", "p.x >= r.qx AND p.x < r.qx + r.qw AND p.y >= r.qy AND p.y < r.qy + r.qh"))
+add_probed("range_center", lambda s, d, m: rangeq.search(range_rows(s, d, "move", m), tree(s, d, "move"), pts(s, d, "move"), anchor="center").select("q_id", "obj_id", "x", "y"), _range_sql("move", anchor="center"))
 
 
-@each(THREE)
+@each(THREE, add_probed)
 def _range_count(n):
     sql = f"""SELECT r0.q_id, coalesce(any_value(h.n), 0) AS n, CAST(coalesce(sum(CASE WHEN {oracle.covered(n, L)} THEN l.n END), 0) AS BIGINT) AS n_untested, CAST(coalesce(sum(CASE WHEN NOT {oracle.covered(n, L)} THEN l.n END), 0) AS BIGINT) AS n_tested
       FROM rng r0 LEFT JOIN box r ON r.q_id = r0.q_id LEFT JOIN leaf l ON {oracle.OVERLAP} LEFT JOIN (SELECT r.q_id, count(*) AS n FROM box r JOIN cell p ON {oracle.HIT} GROUP BY r.q_id) h ON h.q_id = r0.q_id GROUP BY r0.q_id"""
-    return f"range_count_{n}", lambda s, d: rangeq.count(range_rows(s, d, n), tree(s, d, n), pts(s, d, n)), with_sql(oracle.tree(n, L, CAP), oracle.probes(n, L, N_PROBES), oracle.ranges(n, L, workload.SIZES), sql)
+    return f"range_count_{n}", lambda s, d, m: rangeq.count(range_rows(s, d, n, m), tree(s, d, n), pts(s, d, n)), with_sql(oracle.tree(n, L, CAP), oracle.probes(n, L, N_PROBES), oracle.ranges(n, L, workload.SIZES), sql)
 
 
 #: Whole space, zero size, outside, over each border, one cell, edge of two leaves.
@@ -385,35 +414,35 @@ _edge_rows = ", ".join(f"({q}, {oracle.lit(a)}, {oracle.lit(b)}, {oracle.lit(c)}
 add("range_edge_cases", _edges, with_sql(oracle.cells("move", L), f"rng AS (SELECT CAST(q_id AS BIGINT) AS q_id, qx, qy, qw, qh FROM (VALUES {_edge_rows}) t(q_id, qx, qy, qw, qh))", f"SELECT r.q_id, p.obj_id, p.x, p.y FROM rng r JOIN cell p ON {oracle.HIT}"))
 
 
-def _with_attribute(s, d):
-    hits = rangeq.search(range_rows(s, d, "ship"), tree(s, d, "ship"), pts(s, d, "ship"))
+def _with_attribute(s, d, m):
+    hits = rangeq.search(range_rows(s, d, "ship", m), tree(s, d, "ship"), pts(s, d, "ship"))
     src = pts(s, d, "ship", payload=True).select("obj_id", "l_partkey")
     part = table(s, d, "part", "p_partkey", "p_brand").where("p_brand IN ('Brand#3', 'Brand#13', 'Brand#21')")
     return hits.join(src, "obj_id").join(part, F.col("l_partkey") == F.col("p_partkey")).select("q_id", "obj_id", "p_brand")
 
 
-add("range_with_attribute", _with_attribute, with_sql(oracle.cells("ship", L), oracle.probes("ship", L, N_PROBES), oracle.ranges("ship", L, workload.SIZES), f"SELECT r.q_id, p.obj_id, t.p_brand FROM box r JOIN cell p ON {oracle.HIT} JOIN part t ON t.p_partkey = p.l_partkey WHERE t.p_brand IN ('Brand#3', 'Brand#13', 'Brand#21')"))
+add_probed("range_with_attribute", _with_attribute, with_sql(oracle.cells("ship", L), oracle.probes("ship", L, N_PROBES), oracle.ranges("ship", L, workload.SIZES), f"SELECT r.q_id, p.obj_id, t.p_brand FROM box r JOIN cell p ON {oracle.HIT} JOIN part t ON t.p_partkey = p.l_partkey WHERE t.p_brand IN ('Brand#3', 'Brand#13', 'Brand#21')"))
 
 
-def _code_intervals(s, d):
-    return rangeq.code_intervals(range_rows(s, d, "move"), space("move"), 6).groupBy("q_id").agg(F.count("*").alias("intervals"), F.min("z_lo").alias("z_lo"), F.max("z_hi").alias("z_hi"))
+def _code_intervals(s, d, m):
+    return rangeq.code_intervals(range_rows(s, d, "move", m), space("move"), 6).groupBy("q_id").agg(F.count("*").alias("intervals"), F.min("z_lo").alias("z_lo"), F.max("z_hi").alias("z_hi"))
 
 
 _m6 = oracle.steps("move", 6)
-add("range_code_intervals", _code_intervals, with_sql(oracle.cells("move", L), oracle.probes("move", L, N_PROBES), oracle.ranges("move", L, workload.SIZES),
+add_probed("range_code_intervals", _code_intervals, with_sql(oracle.cells("move", L), oracle.probes("move", L, N_PROBES), oracle.ranges("move", L, workload.SIZES),
     f"""c AS (SELECT q_id, unnest(range(cx0 >> 4, (cx1 >> 4) + 1)) AS ix, cy0 >> 4 AS a, cy1 >> 4 AS b FROM box)""", "e AS (SELECT q_id, ix, unnest(range(a, b + 1)) AS iy FROM c)",
     f"SELECT q_id, count(*) AS intervals, min({oracle.code('ix', 'iy', 6)} << 8) AS z_lo, max(({oracle.code('ix', 'iy', 6)} << 8) + 255) AS z_hi FROM e GROUP BY q_id"))
 
 
-@each(THREE)
+@each(THREE, add_probed)
 def _range_costs(n):
     sql = f"""SELECT r.q_id, CAST(any_value(r.d) AS INTEGER) AS d, count(*) AS leaves, any_value(v.qt_nodes) AS qt_nodes, CAST(any_value((r.cx1 - r.cx0 + 1) * (r.cy1 - r.cy0 + 1)) AS BIGINT) AS ug_cells,
       CAST(sum(CASE WHEN {oracle.covered(n, L)} THEN 0 ELSE l.n END) AS BIGINT) AS rows_tested, CAST(sum(CASE WHEN {oracle.covered(n, L)} THEN l.n ELSE 0 END) AS BIGINT) AS rows_untested
       FROM box r JOIN leaf l ON {oracle.OVERLAP} JOIN (SELECT r.q_id, count(*) AS qt_nodes FROM box r JOIN (SELECT px << ({L} - depth) AS x0, py << ({L} - depth) AS y0, ((px + 1) << ({L} - depth)) - 1 AS x1, ((py + 1) << ({L} - depth)) - 1 AS y1 FROM split UNION ALL SELECT x0, y0, x1, y1 FROM leaf) l ON {oracle.OVERLAP} GROUP BY r.q_id) v ON v.q_id = r.q_id GROUP BY r.q_id"""
-    return f"range_costs_{n}", lambda s, d: cost.range_costs(range_rows(s, d, n), tree(s, d, n).pinned(), pts(s, d, n)), with_sql(oracle.tree(n, L, CAP), oracle.probes(n, L, N_PROBES), oracle.ranges(n, L, workload.SIZES), sql)
+    return f"range_costs_{n}", lambda s, d, m: cost.range_costs(range_rows(s, d, n, m), tree(s, d, n).pinned(), pts(s, d, n)), with_sql(oracle.tree(n, L, CAP), oracle.probes(n, L, N_PROBES), oracle.ranges(n, L, workload.SIZES), sql)
 
 
-add("range_sweep_steps", lambda s, d: kernels.sweep_ranges(G.range_cells(range_rows(s, d, "move"), space("move")), tree(s, d, "move").pinned()))
+add_probed("range_sweep_steps", lambda s, d, m: kernels.sweep_ranges(G.range_cells(range_rows(s, d, "move", m), space("move")), tree(s, d, "move").pinned()))
 
 
 # ---------------------------------------------------------------- k nearest neighbours
@@ -427,41 +456,41 @@ def _knn_sql(n: str, k: int = K, where: str = "TRUE", cols: str = "q_id, CAST(ra
     return with_sql(oracle.cells(n, L), probe or oracle.probes(n, L, N_PROBES), oracle.knn(k, where, **more), f"SELECT {cols} FROM ans")
 
 
-@each((*THREE, "vec"))
+@each((*THREE, "vec"), add_knn)
 def _knn_directory(n):
-    return f"knn_directory_{n}", lambda s, d: rounded(knn.refine(probe_rows(s, d, n, N_PROBES), tree(s, d, n), pts(s, d, n), K)), _knn_sql(n)
+    return f"knn_directory_{n}", lambda s, d, m, k: rounded(knn.refine(probe_rows(s, d, n, m), tree(s, d, n), pts(s, d, n), k)), _knn_sql(n)
 
 
 def _walk(n: str, method: str, visited: str = "set"):
-    def run(s, d):
-        return rounded(kernels.knn_walk(probe_rows(s, d, n, N_PROBES), tree(s, d, n).pinned(), pts(s, d, n), K, method, visited)).select("q_id", "rank", "obj_id", "dist")
+    def run(s, d, m, k):
+        return rounded(kernels.knn_walk(probe_rows(s, d, n, m), tree(s, d, n).pinned(), pts(s, d, n), k, method, visited)).select("q_id", "rank", "obj_id", "dist")
 
     return run
 
 
 for _n in THREE:
-    add(f"knn_kernel_{_n}", _walk(_n, "outward"), _knn_sql(_n))
-    add(f"knn_tree_{_n}", _walk(_n, "top_down"), _knn_sql(_n))
+    add_knn(f"knn_kernel_{_n}", _walk(_n, "outward"), _knn_sql(_n))
+    add_knn(f"knn_tree_{_n}", _walk(_n, "top_down"), _knn_sql(_n))
 for _n in ("move", "ship"):
-    add(f"knn_grid_{_n}", _walk(_n, "rings"), _knn_sql(_n))
-add("knn_kernel_distance_test", _walk("move", "outward", "distance"))
-add("knn_rounds", lambda s, d: rounded(knn.rounds(probe_rows(s, d, "move", 10), tree(s, d, "move").pinned(), pts(s, d, "move"), K)), with_sql(oracle.cells("move", L), oracle.probes("move", L, 10), oracle.knn(K), "SELECT q_id, CAST(rank AS INTEGER) AS rank, obj_id, round(dist, 6) AS dist FROM ans"))
+    add_knn(f"knn_grid_{_n}", _walk(_n, "rings"), _knn_sql(_n))
+add_knn("knn_kernel_distance_test", _walk("move", "outward", "distance"))
+add_knn("knn_rounds", lambda s, d, m, k: rounded(knn.rounds(probe_rows(s, d, "move", m), tree(s, d, "move").pinned(), pts(s, d, "move"), k)), with_sql(oracle.cells("move", L), oracle.probes("move", L, 10), oracle.knn(K), "SELECT q_id, CAST(rank AS INTEGER) AS rank, obj_id, round(dist, 6) AS dist FROM ans"), 10)
 
 
-def _few(s, d):
+def _few(s, d, m):
     some = pts(s, d, "cust").where("obj_id <= 5")
-    return rounded(knn.refine(probe_rows(s, d, "cust", N_PROBES), quadtree.build(some, space("cust"), CAP), some, 10))
+    return rounded(knn.refine(probe_rows(s, d, "cust", m), quadtree.build(some, space("cust"), CAP), some, 10))
 
 
-add("knn_more_than_available", _few, _knn_sql("cust", 10, "c.obj_id <= 5"))
+add_probed("knn_more_than_available", _few, _knn_sql("cust", 10, "c.obj_id <= 5"))
 OUTSIDE = ((1, -50.0, -50.0), (2, 2000.0, 500.0), (3, 1024.0, 1024.0), (4, 500.0, -3.0), (5, 0.0, 0.0))
 _outside = ", ".join(f"({q}, {oracle.lit(x)}, {oracle.lit(y)})" for q, x, y in OUTSIDE)
 add("knn_outside_probe", lambda s, d: rounded(knn.refine(s.createDataFrame(list(OUTSIDE), "q_id long, qx double, qy double"), tree(s, d, "move"), pts(s, d, "move"), K)), _knn_sql("move", probe=f"probe AS (SELECT CAST(q_id AS BIGINT) AS q_id, qx, qy FROM (VALUES {_outside}) t(q_id, qx, qy))"))
 _metrics = {"manhattan": "(abs(p.qx - c.x) + abs(p.qy - c.y))", "chebyshev": "greatest(abs(p.qx - c.x), abs(p.qy - c.y))"}
 for _m, _e in _metrics.items():
-    add(f"knn_{_m}", lambda s, d, m=_m: rounded(knn.refine(probe_rows(s, d, "move", N_PROBES), tree(s, d, "move"), pts(s, d, "move"), K, m)), _knn_sql("move", metric=_e))
-add("knn_within", lambda s, d: rounded(knn.refine(probe_rows(s, d, "move", N_PROBES), tree(s, d, "move"), pts(s, d, "move"), K, within=4.0)), with_sql(oracle.cells("move", L), oracle.probes("move", L, N_PROBES), oracle.knn(K), "SELECT q_id, CAST(rank AS INTEGER) AS rank, obj_id, round(dist, 6) AS dist FROM ans WHERE dist <= 4.0"))
-add("knn_filtered", lambda s, d: rounded(knn.where(probe_rows(s, d, "vec", N_PROBES), space("vec"), pts(s, d, "vec", True), K, CAP, F.col("label") == 1)), _knn_sql("vec", where="c.label = 1"))
+    add_knn(f"knn_{_m}", lambda s, d, m, k, by=_m: rounded(knn.refine(probe_rows(s, d, "move", m), tree(s, d, "move"), pts(s, d, "move"), k, by)), _knn_sql("move", metric=_e))
+add_knn("knn_within", lambda s, d, m, k: rounded(knn.refine(probe_rows(s, d, "move", m), tree(s, d, "move"), pts(s, d, "move"), k, within=4.0)), with_sql(oracle.cells("move", L), oracle.probes("move", L, N_PROBES), oracle.knn(K), "SELECT q_id, CAST(rank AS INTEGER) AS rank, obj_id, round(dist, 6) AS dist FROM ans WHERE dist <= 4.0"))
+add_knn("knn_filtered", lambda s, d, m, k: rounded(knn.where(probe_rows(s, d, "vec", m), space("vec"), pts(s, d, "vec", True), k, CAP, F.col("label") == 1)), _knn_sql("vec", where="c.label = 1"))
 
 
 def _knn_join(s, d):
@@ -482,11 +511,11 @@ def _distance_join(s, d):
 add("distance_join", _distance_join, with_sql(oracle.cells("vec", L), "SELECT a.obj_id AS a_id, b.obj_id AS b_id, round(sqrt((a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y)), 6) AS dist FROM cell a JOIN cell b ON a.obj_id < b.obj_id WHERE sqrt((a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y)) <= CAST(0.02 AS DOUBLE)"))
 
 
-@each(THREE)
+@each(THREE, add_knn)
 def _knn_costs(n):
-    def run(s, d):
-        t, p = tree(s, d, n).pinned(), probe_rows(s, d, n, N_PROBES)
-        return cost.knn_costs(p, knn.refine(p, t, pts(s, d, n), K), t, K)
+    def run(s, d, m, k):
+        t, p = tree(s, d, n).pinned(), probe_rows(s, d, n, m)
+        return cost.knn_costs(p, knn.refine(p, t, pts(s, d, n), k), t, k)
 
     sql = f"""SELECT p.q_id, CAST({K} AS INTEGER) AS k, count(*) AS dq_leaves, any_value(v.c) AS qt_nodes, CAST(sum(l.n) AS BIGINT) AS objects_offered, CAST(sum(g.deg) AS BIGINT) AS adjacency_probes
       FROM lim p JOIN leaf l ON {oracle.gap(n, L)} <= p.d_k JOIN deg g USING (leaf_id)
@@ -495,9 +524,9 @@ def _knn_costs(n):
     return f"knn_costs_{n}", run, with_sql(oracle.tree(n, L, CAP), oracle.probes(n, L, N_PROBES), oracle.knn(K), "lim AS (SELECT q_id, any_value(qx) AS qx, any_value(qy) AS qy, max(dist) AS d_k FROM ans GROUP BY q_id)", deg, sql)
 
 
-def _empty_cells(s, d):
-    t, p, out = tree(s, d, "move"), probe_rows(s, d, "move", N_PROBES), None
-    for k in (1, 16):
+def _empty_cells(s, d, m):
+    t, p, out = tree(s, d, "move"), probe_rows(s, d, "move", m), None
+    for k in (1, 16) if m < workload.MAX_PROBES else workload.KS:
         one = cost.empty_cells(p, knn.refine(p, t, pts(s, d, "move"), k), t).agg(F.sum("ug_cells").alias("ug_cells"), F.sum("ug_empty").alias("ug_empty")).withColumn("k", F.lit(k))
         out = one if out is None else out.unionByName(one)
     return out
@@ -506,7 +535,7 @@ def _empty_cells(s, d):
 _mx, _my, _mw, _mh = oracle.steps("move", L)
 _cx = f"{oracle.lit(_mx)} + c.ix * {oracle.lit(_mw)}"
 _cell_gap = f"sqrt(pow(greatest({_cx} - p.qx, p.qx - ({oracle.lit(_mx)} + (c.ix + 1) * {oracle.lit(_mw)}), 0.0), 2) + pow(greatest({oracle.lit(_my)} + c.iy * {oracle.lit(_mh)} - p.qy, p.qy - ({oracle.lit(_my)} + (c.iy + 1) * {oracle.lit(_mh)}), 0.0), 2))"
-add("grid_empty_probes", _empty_cells, with_sql(oracle.cells("move", L), oracle.probes("move", L, N_PROBES), oracle.knn(16), "ks AS (SELECT CAST(unnest([1, 16]) AS INTEGER) AS k)", "lim AS (SELECT q_id, k, any_value(qx) AS qx, any_value(qy) AS qy, max(dist) AS d_k FROM ans JOIN ks ON rank <= k GROUP BY q_id, k)",
+add_probed("grid_empty_probes", _empty_cells, with_sql(oracle.cells("move", L), oracle.probes("move", L, N_PROBES), oracle.knn(16), "ks AS (SELECT CAST(unnest([1, 16]) AS INTEGER) AS k)", "lim AS (SELECT q_id, k, any_value(qx) AS qx, any_value(qy) AS qy, max(dist) AS d_k FROM ans JOIN ks ON rank <= k GROUP BY q_id, k)",
     "occ AS (SELECT DISTINCT ix, iy FROM cell)", f"""allc AS (SELECT p.*, {oracle.cell('p.qx - p.d_k', _mx, _mw, L)} AS ax, {oracle.cell('p.qx + p.d_k', _mx, _mw, L)} AS bx, {oracle.cell('p.qy - p.d_k', _my, _mh, L)} AS ay, {oracle.cell('p.qy + p.d_k', _my, _mh, L)} AS by_ FROM lim p)""",
     "cols AS (SELECT q_id, k, qx, qy, d_k, unnest(range(ax, bx + 1)) AS ix, ay, by_ FROM allc)", "rows_ AS (SELECT q_id, k, qx, qy, d_k, ix, unnest(range(ay, by_ + 1)) AS iy FROM cols)",
     f"SELECT p.k, count(*) AS ug_cells, count(*) FILTER (o.ix IS NULL) AS ug_empty FROM rows_ p LEFT JOIN occ o ON o.ix = p.ix AND o.iy = p.iy WHERE {_cell_gap.replace('c.ix', 'p.ix').replace('c.iy', 'p.iy')} <= p.d_k GROUP BY p.k"))
@@ -640,18 +669,18 @@ add("churn_window", _churn, _churn_sql())
 # ---------------------------------------------------------------- trade-offs
 
 
-@each(THREE)
+@each(THREE, add_probed)
 def _crossover(n):
     sql = _range_costs(n)[2]
-    return f"tradeoff_crossover_{n}", lambda s, d: cost.crossover(_range_costs(n)[1](s, d)), f"SELECT d, count(*) AS queries, CAST(sum(2 * leaves - 1) AS BIGINT) AS directory_units, CAST(sum(qt_nodes) AS BIGINT) AS tree_units, sum(2 * leaves - 1) < sum(qt_nodes) AS directory_wins FROM ({sql}) GROUP BY d"
+    return f"tradeoff_crossover_{n}", lambda s, d, m: cost.crossover(_range_costs(n)[1](s, d, m)), f"SELECT d, count(*) AS queries, CAST(sum(2 * leaves - 1) AS BIGINT) AS directory_units, CAST(sum(qt_nodes) AS BIGINT) AS tree_units, sum(2 * leaves - 1) < sum(qt_nodes) AS directory_wins FROM ({sql}) GROUP BY d"
 
 
-def _advice(s, d):
-    made = cost.advise(_range_costs("move")[1](s, d), F.lit(8), F.lit(True))
+def _advice(s, d, m):
+    made = cost.advise(_range_costs("move")[1](s, d, m), F.lit(8), F.lit(True))
     return made.select("q_id", "d", "plan", "reason", F.element_at("costs", "directory").alias("directory_cost"))
 
 
-add("advisor_choice", _advice, f"""SELECT q_id, d, CASE WHEN 2 * leaves - 1 <= least(qt_nodes, ug_cells + leaves) THEN 'directory' WHEN qt_nodes <= ug_cells + leaves THEN 'tree' ELSE 'grid' END AS plan,
+add_probed("advisor_choice", _advice, f"""SELECT q_id, d, CASE WHEN 2 * leaves - 1 <= least(qt_nodes, ug_cells + leaves) THEN 'directory' WHEN qt_nodes <= ug_cells + leaves THEN 'tree' ELSE 'grid' END AS plan,
   CASE WHEN 2 * leaves - 1 <= least(qt_nodes, ug_cells + leaves) THEN 'deep tree, few leaves' WHEN qt_nodes <= ug_cells + leaves THEN 'many leaves' ELSE 'few cells' END AS reason, CAST(2 * leaves - 1 AS DOUBLE) AS directory_cost FROM ({_range_costs('move')[2]})""")
 
 

@@ -12,7 +12,7 @@ from celldex.operators import directory as D
 from celldex.operators import joins, quadtree
 from celldex.operators.grid import range_cells
 from celldex.plans import oracle
-from celldex.plans.catalog import CAP, N_PROBES, L, _label_sql, add, probe_rows, pts, space, tree, with_sql
+from celldex.plans.catalog import CAP, N_PROBES, L, _label_sql, add, add_probed, probe_rows, pts, space, tree, with_sql
 from celldex.plans.workload import ranges
 from celldex.sources.points import table
 
@@ -316,9 +316,9 @@ def _subqueries(s, d):
 add("op_exists_in_scalar", _subqueries, "SELECT c_custkey FROM customer c WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 400000) AND c_nationkey IN (SELECT n_nationkey FROM nation WHERE n_regionkey IN (1, 3)) AND c_acctbal > (SELECT avg(c_acctbal) FROM customer)")
 
 
-def _descent(s, d):
+def _descent(s, d, m):
     """All probes' descents as one recursive query; it ends at leaves, after as many steps as the tree is high."""
-    t, p = tree(s, d, "move"), quadtree.probe_cells(probe_rows(s, d, "move", N_PROBES), space("move"))
+    t, p = tree(s, d, "move"), quadtree.probe_cells(probe_rows(s, d, "move", m), space("move"))
     return s.sql(
         f"""WITH RECURSIVE walk (q_id, z, depth, node_id) AS (
           SELECT q_id, z, 0, 0L FROM {{p}} UNION ALL
@@ -326,7 +326,7 @@ def _descent(s, d):
         SELECT q_id, depth, node_id FROM walk""", p=p.select("q_id", "z"), t=t.pinned().nodes.select("node_id", "is_leaf"))
 
 
-add("op_recursive_descent", _descent, with_sql(oracle.tree("move", L, CAP), oracle.probes("move", L, N_PROBES), f"""SELECT p.q_id, CAST(d AS INTEGER) AS depth, {oracle.node('d', f'p.ix >> ({L} - d)', f'p.iy >> ({L} - d)', L)} AS node_id FROM probe p JOIN leaf l ON {oracle.HOLDS} JOIN (SELECT unnest(range(0, {L + 1})) AS d) ON d <= l.depth"""))
+add_probed("op_recursive_descent", _descent, with_sql(oracle.tree("move", L, CAP), oracle.probes("move", L, N_PROBES), f"""SELECT p.q_id, CAST(d AS INTEGER) AS depth, {oracle.node('d', f'p.ix >> ({L} - d)', f'p.iy >> ({L} - d)', L)} AS node_id FROM probe p JOIN leaf l ON {oracle.HOLDS} JOIN (SELECT unnest(range(0, {L + 1})) AS d) ON d <= l.depth"""))
 add("op_sample", lambda s, d: pts(s, d, "order").where(hash_order(F.col("obj_id")) % 100 < 7).select("obj_id"), f"SELECT obj_id FROM ({oracle.points('order')}) WHERE ((obj_id * 48271) % 2147483647) % 100 < 7")
 add("op_sample_bernoulli", lambda s, d: pts(s, d, "order").select("obj_id").sample(0.1, seed=11))
 add("op_labels_range", lambda s, d: pts(s, d, "doc", True).where("x BETWEEN 200 AND 5000").join(table(s, d, "labels"), F.col("obj_id") == F.col("doc_id")).select("doc_id", "lang", "quality", "toxic"),

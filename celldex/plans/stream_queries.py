@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from celldex.plans import oracle
-from celldex.plans.catalog import CAP, L, N_PROBES, add, probe_rows, range_rows, rounded, space, tree, with_sql
+from celldex.plans.catalog import CAP, L, N_PROBES, add, add_knn, add_probed, probe_rows, range_rows, rounded, space, tree, with_sql
 from celldex.plans.operator_queries import loc
 from celldex.sources.points import table
 from celldex.streaming import live
@@ -47,8 +47,8 @@ add("stream_dwell", lambda s, d: minute(live.run(live.dwell(live.route(stream(s,
     "ses AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id, leaf_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS nth FROM cut)",
     f"SELECT user_id, leaf_id, {_start.format('min(ts)')} AS start, count(*) AS n FROM ses GROUP BY user_id, leaf_id, nth"))
 add("stream_dedupe", lambda s, d: live.run(live.deduplicated(stream(s, d).union(stream(s, d))).select("obj_id")), with_sql(oracle.cells("time", L), "SELECT obj_id FROM cell"))
-add("stream_ranges", lambda s, d: live.run(live.standing_ranges(stream(s, d), range_rows(s, d, "time"), space("time"))), with_sql(oracle.cells("time", L), oracle.probes("time", L, N_PROBES), oracle.ranges("time", L, (1, 2, 4, 8, 16, 32, 64)), f"SELECT r.q_id, p.obj_id FROM box r JOIN cell p ON {oracle.HIT}"))
-add("stream_knn", lambda s, d: rounded(live.standing_knn(by_day(s, d, 16), probe_rows(s, d, "time", N_PROBES), space("time"), 8, CAP)), with_sql(oracle.cells("time", L), oracle.probes("time", L, N_PROBES), oracle.knn(8), "SELECT q_id, CAST(rank AS INTEGER) AS rank, obj_id, round(dist, 6) AS dist FROM ans"))
+add_probed("stream_ranges", lambda s, d, m: live.run(live.standing_ranges(stream(s, d), range_rows(s, d, "time", m), space("time"))), with_sql(oracle.cells("time", L), oracle.probes("time", L, N_PROBES), oracle.ranges("time", L, (1, 2, 4, 8, 16, 32, 64)), f"SELECT r.q_id, p.obj_id FROM box r JOIN cell p ON {oracle.HIT}"))
+add_knn("stream_knn", lambda s, d, m, k: rounded(live.standing_knn(by_day(s, d, 16), probe_rows(s, d, "time", m), space("time"), k, CAP)), with_sql(oracle.cells("time", L), oracle.probes("time", L, N_PROBES), oracle.knn(8), "SELECT q_id, CAST(rank AS INTEGER) AS rank, obj_id, round(dist, 6) AS dist FROM ans"))
 
 
 def _pairs(s, d):

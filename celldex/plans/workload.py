@@ -12,6 +12,7 @@ from celldex.sources.points import micros, table
 #: The measured settings: (levels, capacity).
 SMOKE, ORACLE, FAITHFUL, DEEP = (6, 4), (10, 8), (12, 100), (12, 8)
 SIZES = (1, 2, 4, 8, 16, 32, 64)
+KS = (1, 2, 4, 8, 16, 32, 64)
 #: Probes are whole table rows in number, never more than this: it is the published size of the set.
 MAX_PROBES = 1000
 
