@@ -1,15 +1,19 @@
 """Substring deduplication over sliding sentence spans.
 
-Sentences end at ``.``, ``!`` or ``?`` before white space, and at newlines. Every run of three
-consecutive sentences with at least ``MIN_WORDS`` words, and every run of two with at least
-``PAIR_WORDS``, is hashed in lower case with single spaces. Runs that occur more than once in the
-corpus keep their first occurrence (in order of doc_id and place); the sentences of all later
-ones are removed.
+Sentences end at ``.``, ``!`` or ``?`` before white space, and at newlines. A sentence of more than
+``LONG`` words is cut into pieces at places that its own words choose, so that a passage gives the
+same pieces wherever in a sentence it stands; a piece counts as a sentence. Every single one with at
+least ``ONE_WORDS`` words, every run of two with at least ``PAIR_WORDS`` and every run of three with
+at least ``MIN_WORDS`` is hashed in lower case with single spaces. Runs that occur more than once in
+the corpus keep their first occurrence (in order of doc_id and place); the sentences of all later
+ones are removed. Of a passage whose copies begin or end inside a sentence, the part up to the next
+end of a sentence or piece stays.
 """
 
 from __future__ import annotations
 
 import re
+import zlib
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -19,15 +23,30 @@ from pyspark.sql import functions as F
 
 from celldex.llm.common import prepare
 
-RUN, MIN_WORDS, PAIR_WORDS = 3, 12, 24
+RUN, MIN_WORDS, PAIR_WORDS, ONE_WORDS = 3, 12, 24, 12
+#: Words of the longest sentence that stays whole, and of a piece of a longer one on average.
+LONG, PIECE = 24, 12
 #: Rows of runs that a worker gathers before it hands them on.
 FLUSH = 100_000
 
 _BREAK = re.compile(r"(?<=[.!?])\s+|\s*\n\s*")
 
+_WORD = re.compile(r"\S+")
+
+
+def _pieces(lo: int, hi: int, said: str) -> Iterator[tuple[int, int, str]]:
+    """A sentence cut before every word that, with the two after it, has a hash divisible by PIECE."""
+    words = [(m.start(), m[0].lower()) for m in _WORD.finditer(said)]
+    if len(words) <= LONG:
+        yield lo, hi, " ".join(w for _, w in words)
+        return
+    at = [i for i in range(1, len(words) - 2) if zlib.crc32(" ".join(w for _, w in words[i : i + 3]).encode("utf-8", "replace")) % PIECE == 0]
+    for a, b in zip([0, *at], [*at, len(words)], strict=True):
+        yield lo + words[a][0], hi if b == len(words) else lo + words[b][0], " ".join(w for _, w in words[a:b])
+
 
 def sentences(text: str) -> list[tuple[int, int, str]]:
-    """(start, end, normal form) of the sentences of a text; a sentence ends where the next begins."""
+    """(start, end, normal form) of the sentences, or pieces of long ones; each ends where the next begins."""
     out, lo = [], 0
     for m in _BREAK.finditer(text):
         if m.start() > lo:
@@ -37,21 +56,23 @@ def sentences(text: str) -> list[tuple[int, int, str]]:
         lo = m.end()
     if lo < len(text):
         out.append((lo, len(text), text[lo:]))
-    return [(a, b, n) for a, b, t in out if (n := " ".join(t.lower().split()))]
+    return [x for a, b, t in out for x in _pieces(a, b, t) if x[2]]
 
 
-def runs(text: str, min_words: int = MIN_WORDS, pair_words: int = PAIR_WORDS) -> Iterator[tuple[int, int, str]]:
+def runs(text: str, min_words: int = MIN_WORDS, pair_words: int = PAIR_WORDS, one_words: int = ONE_WORDS) -> Iterator[tuple[int, int, str]]:
     """(start, end, text to hash) of every run of a text."""
     got = sentences(text)
     words = [n.count(" ") + 1 for _, _, n in got]
-    for i in range(len(got) - 1):
-        if words[i] + words[i + 1] >= pair_words:
+    for i in range(len(got)):
+        if words[i] >= one_words:
+            yield got[i]
+        if i + 1 < len(got) and words[i] + words[i + 1] >= pair_words:
             yield got[i][0], got[i + 1][1], f"{got[i][2]}\n{got[i + 1][2]}"
         if i + 2 < len(got) and words[i] + words[i + 1] + words[i + 2] >= min_words:
             yield got[i][0], got[i + 2][1], f"{got[i][2]}\n{got[i + 1][2]}\n{got[i + 2][2]}"
 
 
-def repeated_spans(docs: DataFrame, min_words: int = MIN_WORDS, pair_words: int = PAIR_WORDS) -> DataFrame:
+def repeated_spans(docs: DataFrame, min_words: int = MIN_WORDS, pair_words: int = PAIR_WORDS, one_words: int = ONE_WORDS) -> DataFrame:
     """doc_id, start_char, end_char, n_runs: the parts of texts to remove, merged where they touch.
 
     Places are code points of the text; n_runs is how many repeated runs cover the part. Null and
@@ -73,7 +94,7 @@ def repeated_spans(docs: DataFrame, min_words: int = MIN_WORDS, pair_words: int
         rows: list = []
         for batch in batches:
             for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                for lo, hi, said in runs(text or "", min_words, pair_words):
+                for lo, hi, said in runs(text or "", min_words, pair_words, one_words):
                     rows.append((doc, lo, hi, xxhash.xxh3_128_intdigest(said.encode("utf-8", "replace"))))
                 if len(rows) >= FLUSH:
                     yield batch_of(rows)

@@ -2,6 +2,7 @@
 
 import hashlib
 import random
+import re
 import zlib
 
 import numpy as np
@@ -194,6 +195,30 @@ def test_spans(spark, odd):
     assert span_dedup.repeated_spans(odd.limit(0)).count() == 0
 
 
+def test_spans_of_long_sentences(spark):
+    """Every passage of more than 50 words that an earlier text has, by brute force over windows of 51 words."""
+    random.seed(8)
+
+    def words(n):
+        return ["".join(random.choice("abcdefghij") for _ in range(6)) for _ in range(n)]
+
+    whole, inner = " ".join(words(60)) + ".", words(120)
+    docs = [(1, whole), (2, whole), (3, " ".join([*words(30), *inner, *words(30)]) + "."), (4, " ".join([*words(17), *inner, *words(41)]) + ". " + " ".join(words(20)) + ".")]
+    docs += [(10 + i, " ".join([*words(random.randrange(40)), *inner[i : i + 80], *words(9)])) for i in range(20)]
+    spans = span_dedup.repeated_spans(spark.createDataFrame(docs, "doc_id long, text string")).collect()
+    seen = set()
+    for doc, text in docs:
+        at = [(m.start(), m.end()) for m in re.finditer(r"\S+", text)]
+        w = text.lower().split()
+        windows = [tuple(w[i : i + 51]) for i in range(len(w) - 50)]
+        again = {j for i, x in enumerate(windows) if x in seen for j in range(i, i + 51)}
+        gone = {j for j, (a, b) in enumerate(at) if any(s.doc_id == doc and s.start_char <= a and b <= s.end_char for s in spans)}
+        seen |= set(windows)
+        assert gone <= again
+        # the ends of a passage, up to the next end of a piece, stay
+        assert len(gone) >= len(again) / 2 and (doc != 2 or gone == again == set(range(60)))
+
+
 def test_pages():
     article = "<article><h1>Head &amp; more</h1><p>One <b>two</b><br>three of the and in that is it for on with a few more words.<p>Short.</article>"
     page = f"<html><head><title>T</title><script>var a='</p>';</script></head><body><nav><a href=/>Home</a></nav><div class='ad'>Buy the best of it and more now.</div>{article}<div id=comments>I said that the text is the best of all and in any case.</div><footer>&copy; me</footer>"
