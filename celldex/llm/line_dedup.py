@@ -1,7 +1,9 @@
 """Line deduplication by a deletion-neighbourhood join, in DataFrame operations only.
 
 A line of at least ``MIN_CHARS`` code points is removed if an earlier line, in order of (doc_id, line
-number), equals it or is one edit (a code point put in, left out or changed) away from it.
+number), equals it or is one edit (a code point put in, left out or changed) away from it. A shorter
+line of ``exact_chars`` code points or more is removed if an earlier one equals it; shorter
+lines of white space alone stay.
 
 1. Equal lines become one, with its earliest place and its number of places.
 2. Of two lines one edit apart, the shorter having r code points, the first or the last
@@ -25,6 +27,8 @@ from pyspark.sql import functions as F
 from celldex.llm.common import cut
 
 MIN_CHARS, MARK_BITS = 16, 18
+#: exact_chars that leaves no line out.
+ANY_LENGTH = 1
 
 
 def lines_of(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
@@ -64,15 +68,18 @@ def _rotated(x: str, by: str) -> Column:
     return F.expr(f"CASE WHEN {k} = 0 THEN {x} ELSE shiftleft({x}, {k}) | shiftrightunsigned({x}, 64 - {k}) END")
 
 
-def removed_lines(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
+def removed_lines(docs: DataFrame, min_chars: int = MIN_CHARS, exact_chars: int | None = None) -> DataFrame:
     """doc_id, line_no, kept_doc_id, kept_line_no, distance (0 or 1): each line to remove, and the
     earliest line that is as near to it as that (an equal one before one an edit away).
 
     Null texts count as empty; rows that repeat a doc_id count as one document; a null doc_id comes
-    before all others. Lines below min_chars are left alone. An empty table gives an empty table.
+    before all others. Lines below min_chars are only compared for equality, those below exact_chars
+    (None: min_chars) not at all. An empty table gives an empty table.
     """
-    rows = lines_of(docs, min_chars)
-    distinct = cut(_places(rows.select("doc_id", "line_no", *_hashes(), _halves().alias("halves"))))
+    rows = lines_of(docs, min_chars if exact_chars is None else min(min_chars, exact_chars))
+    rows = rows.where((F.length("line") >= min_chars) | F.col("line").rlike(r"\S"))
+    halves = F.when(F.length("line") >= min_chars, _halves())  # null: no partner but equal lines
+    distinct = cut(_places(rows.select("doc_id", "line_no", *_hashes(), halves.alias("halves"))))
 
     keys = distinct.select("h1", "h2", F.explode("halves").alias("k")).select("h1", "h2", "k.side", "k.own", "k.half")
     shared = keys.groupBy("half").agg(F.count("*").alias("m"), F.max("own").alias("any_own")).where("m > 1 AND any_own").select("half")
@@ -150,12 +157,12 @@ def _candidate_pairs(texts: DataFrame) -> DataFrame:
     )
 
 
-def drop_lines(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
+def drop_lines(docs: DataFrame, min_chars: int = MIN_CHARS, exact_chars: int | None = None) -> DataFrame:
     """docs with the removed lines gone from ``text``; every row and every other column stays.
 
     ``n_chars``, where there is such a column, is brought up to date. A null text stays null.
     """
-    gone = removed_lines(docs, min_chars).groupBy(F.col("doc_id").alias("__doc")).agg(F.collect_set("line_no").alias("__gone"))  # at most the lines of one text
+    gone = removed_lines(docs, min_chars, exact_chars).groupBy(F.col("doc_id").alias("__doc")).agg(F.collect_set("line_no").alias("__gone"))  # at most the lines of one text
     kept = F.array_join(
         F.transform(
             F.filter(

@@ -78,6 +78,11 @@ def op9_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.removed_lines(table(spark, sf_dir, "documents"), exact_chars=line_dedup.ANY_LENGTH)
+
+
+def line_dedup_from_16(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The lines that LINES_SQL reads: those of 16 code points or more."""
     return line_dedup.removed_lines(table(spark, sf_dir, "documents"))
 
 
@@ -87,7 +92,7 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
     return corpus_pipeline.run(spark, sf_dir)
 
 
-ALL = (op1_chat, op2_bpe, op3_decontaminate, op4_token_file, op5_near_duplicates, op6_span_dedup, op7_language, op8_html_text, op9_fingerprint, op10_line_dedup, pipeline)
+ALL = (op1_chat, op2_bpe, op3_decontaminate, op4_token_file, op5_near_duplicates, op6_span_dedup, op7_language, op8_html_text, op9_fingerprint, op10_line_dedup, line_dedup_from_16, pipeline)
 
 #: The chat query in SQL: the template's length is counted from its parts.
 CHAT_SQL = r"""
@@ -141,4 +146,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_chat": CHAT_SQL, "op10_line_dedup": LINES_SQL}
+    return {"op1_chat": CHAT_SQL, "line_dedup_from_16": LINES_SQL}

@@ -163,6 +163,12 @@ def test_line_dedup(spark, odd):
     assert line_dedup.removed_lines(odd.limit(0)).count() == 0
 
 
+def test_short_lines(spark):
+    docs = spark.createDataFrame([(1, "Read more\nSign in\n\n  \nok"), (2, "Read more\nSign im\n\n  \nok"), (3, "A line that is long enough\nok\nok"), (4, "A line that is long enouch")], "doc_id long, text string")
+    got = {tuple(r) for r in line_dedup.removed_lines(docs, exact_chars=line_dedup.ANY_LENGTH).collect()}
+    assert got == {(2, 0, 1, 0, 0), (2, 4, 1, 4, 0), (3, 1, 1, 4, 0), (3, 2, 1, 4, 0), (4, 0, 3, 0, 1)}
+
+
 def test_decontamination(spark, odd):
     random.seed(5)
     items = [(k, " ".join("".join(random.choice("abcdefgh") for _ in range(5)) for _ in range(20))) for k in range(20)]
