@@ -1,12 +1,21 @@
 """Main text of web pages by two passes of block rules.
 
-A page is read once as a stream of tags and texts and cut into blocks at block-level tags. The first
-pass decides what it can: blocks in parts that are never content (scripts, menus, forms, side bars,
-adverts, notices, reader comments, hidden parts) and blocks that are mostly links are bad; long
-blocks dense in stop words are good. Blocks that are short or poor in stop words stay open; the second
-pass gives each of them the label of its nearest decided neighbours in the same part of the page.
-Where a page marks its article, blocks outside of it are bad. Open blocks of a part without any decided
-block are good.
+A page is read once as a stream of tags and texts and cut into blocks at block-level tags.
+
+Pass 1 looks at each block alone, wherever it stands. Bad: blocks in containers that the markup itself
+says are not content (``container``: scripts, menus, forms, hidden parts, and parts whose class, id or
+role names an advert, notice, side bar or reader comments; such prose has the densities of an article),
+blocks that are mostly links (``links``), short blocks with a copyright sign outside an article
+(``rights``). Good: long blocks dense in stop words (``text``). All others, short or poor in stop words,
+stay open.
+
+A page's article marks are one vote on top: where the marked parts hold at least half of the code points
+that pass 1 found good, the page's other blocks are bad (``outside``); cards that are marked as articles
+beside a longer text do not win that vote, and then the mark says nothing.
+
+Pass 2 gives every open block the label of its nearest decided neighbours in the same part of the page
+(``neighbours``): the one label if both sides agree, otherwise that of the nearer one, good in a tie. A
+heading looks ahead first. Open blocks of a part without any decided block are good (``alone``).
 """
 
 from __future__ import annotations
@@ -17,6 +26,7 @@ from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from celldex.llm.common import prepare
 
@@ -28,6 +38,7 @@ INLINE = frozenset(
 )
 NEVER = frozenset("head script style noscript template svg math nav footer aside form button select option textarea iframe object canvas audio video dialog menu title".split())
 ARTICLE = frozenset(("article", "main"))
+HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
 ROLES = frozenset("navigation banner contentinfo complementary search form dialog alert alertdialog menu menubar toolbar".split())
 PARTS = frozenset(
     "ad ads advert adverts advertisement advertising sponsor sponsored promo promoted banner cookie cookies notice notices consent gdpr popup modal overlay newsletter subscribe signup"
@@ -45,8 +56,9 @@ STOP_WORDS = frozenset(
     " el los las del y una con por para se no al lo su es como más pero sus ha son fue o este si sobre entre cuando muy sin ser también hasta hay donde".split()
 )
 
-#: Code points of a short block, share of linked code points of a bad block, share of stop words of a good one.
-SHORT, LINKED, STOPS = 60, 0.5, 0.15
+#: Code points of a short block, share of linked code points of a bad block, share of stop words of a good one,
+#: share of the good code points that wins the vote of the article marks.
+SHORT, LINKED, STOPS, MARKED = 60, 0.5, 0.15, 0.5
 
 _TOKEN = re.compile(
     r"""<!--(?:.*?-->|.*\Z)|<!\[CDATA\[.*?\]\]>|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>"']|"[^"]*"|'[^']*')*)>""",
@@ -80,15 +92,16 @@ def _never(name: str, attrs: str, in_article: bool) -> bool:
 
 
 class Block:
-    __slots__ = ("article", "linked", "never", "parts")
+    __slots__ = ("article", "heading", "linked", "never", "parts", "text")
 
-    def __init__(self, never: bool, article: bool):
-        self.never, self.article, self.linked = never, article, 0
+    def __init__(self, never: bool, article: bool, heading: bool):
+        self.never, self.article, self.heading, self.linked, self.text = never, article, heading, 0, ""
         self.parts: list[str] = []
 
 
-def blocks(page: str) -> list[tuple[str, bool, bool, int]]:
-    """(text, in a part that is never content, in the article, linked code points) in page order.
+def blocks(page: str) -> list[Block]:
+    """The blocks in page order: text, whether in a container that is never content, whether in a marked
+    article, whether a heading, and linked code points.
 
     Character references are decoded; white space inside a block is one space; empty blocks are
     left out. Tags that nobody closes end with what they stand in.
@@ -102,7 +115,7 @@ def blocks(page: str) -> list[tuple[str, bool, bool, int]]:
     def add(raw: str) -> None:
         nonlocal now
         if now is None:
-            now = Block(never, article)
+            now = Block(never, article, any(x[0] in HEADINGS for x in stack))
             out.append(now)
         said = html.unescape(raw) if "&" in raw else raw
         now.parts.append(said)
@@ -155,47 +168,53 @@ def blocks(page: str) -> list[tuple[str, bool, bool, int]]:
             now = None
         elif now is not None and now.never != never:
             now = None
-    got = []
     for b in out:
-        text = " ".join("".join(b.parts).split())
-        if text:
-            got.append((text, b.never, b.article, b.linked))
-    return got
-
-
-def classify(found: list[tuple[str, bool, bool, int]]) -> list[bool]:
-    """Is each block content?"""
-    marked = any(article and not never for _, never, article, _ in found)
-    label: list[bool | None] = []
-    for text, never, article, linked in found:
-        if never or (marked and not article):
-            label.append(False)
-            continue
-        words = _WORD.findall(text.lower())
-        stops = sum(w in STOP_WORDS for w in words) / len(words) if words else 0.0
-        if linked > LINKED * len(text):
-            label.append(False)
-        elif len(text) >= SHORT and stops >= STOPS:
-            label.append(True)
-        else:
-            label.append(None)
-    part = [(never, article) for _, never, article, _ in found]
-    ahead: list[tuple[int, bool] | None] = [None] * len(found)
+        b.text = " ".join("".join(b.parts).split())
+    return [b for b in out if b.text]
+
+
+def _alone(b: Block) -> tuple[bool, str] | None:
+    """Pass 1: label and rule of a block by itself, or None."""
+    if b.linked > LINKED * len(b.text):
+        return False, "links"
+    if b.never:
+        return False, "container"
+    if len(b.text) < SHORT:
+        return (False, "rights") if not b.article and "\xa9" in b.text else None
+    words = _WORD.findall(b.text.lower())
+    stops = sum(w in STOP_WORDS for w in words) / len(words) if words else 0.0
+    return (True, "text") if stops >= STOPS else None
+
+
+def decide(found: list[Block]) -> list[tuple[bool, str]]:
+    """For each block: is it content, and by which rule?"""
+    label = [_alone(b) for b in found]
+    good = [(b.article, len(b.text)) for b, x in zip(found, label, strict=True) if x and x[0]]
+    inside = sum(n for article, n in good if article)
+    if any(b.article and not b.never for b in found) and inside >= MARKED * sum(n for _, n in good):
+        label = [(False, "outside") if not b.article and (x is None or x[0]) else x for b, x in zip(found, label, strict=True)]
+    part = [(b.never, b.article) for b in found]
+    near: dict[int, list[tuple[int, bool] | None]] = {1: [None] * len(found), -1: [None] * len(found)}
     for step, order in ((1, range(len(found))), (-1, range(len(found) - 1, -1, -1))):
         seen: tuple[int, bool] | None = None
         for i in order:
             if 0 <= i - step < len(found) and part[i] != part[i - step]:
                 seen = None
-            if label[i] is not None:
-                seen = (i, label[i])
-            elif seen is not None and (ahead[i] is None or (abs(seen[0] - i), not seen[1]) < (abs(ahead[i][0] - i), not ahead[i][1])):
-                ahead[i] = seen
+            known = label[i]
+            if known is not None:
+                seen = (i, known[0])
+            elif seen is not None:
+                near[step][i] = (abs(seen[0] - i), seen[1])
     out = []
     for i, known in enumerate(label):
         if known is None:
-            known = ahead[i][1] if ahead[i] is not None else True
-            # inside an article only blocks that are links themselves are bad
-            known = known or part[i][1]
+            behind, ahead = near[1][i], near[-1][i]
+            if found[i].heading and ahead is not None:
+                known = ahead[1], "neighbours"
+            elif behind is not None or ahead is not None:
+                known = min((x[0], not x[1]) for x in (behind, ahead) if x is not None)[1] is False, "neighbours"
+            else:
+                known = True, "alone"
         out.append(known)
     return out
 
@@ -203,11 +222,16 @@ def classify(found: list[tuple[str, bool, bool, int]]) -> list[bool]:
 def main_text(page: str | None) -> str:
     """The blocks that are content, joined by one space; null or empty page: empty."""
     found = blocks(page or "")
-    return " ".join(b[0] for b, keep in zip(found, classify(found), strict=True) if keep)
+    return " ".join(b.text for b, (keep, _) in zip(found, decide(found), strict=True) if keep)
 
 
 def extract(pages: DataFrame) -> DataFrame:
-    """page_id, url, text, n_chars of every row; null pages give empty texts. No shuffle."""
+    """page_id, url, text, n_chars of every row; no shuffle.
+
+    Null and empty pages give empty texts, a page without any tag is one block; repeated rows give
+    repeated rows, null ids and urls stay null, an empty table gives an empty table. Other columns are
+    not read, whatever their names.
+    """
     prepare(pages.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -217,3 +241,23 @@ def extract(pages: DataFrame) -> DataFrame:
 
     src = pages.select(pages["page_id"].cast("long").alias("page_id"), pages["url"].cast("string").alias("url"), pages["html"].alias("html"))
     return src.mapInArrow(run, "page_id long, url string, text string, n_chars long")
+
+
+def rule_counts(pages: DataFrame) -> DataFrame:
+    """rule, content, n_blocks, n_chars: how many blocks each rule decided, over all pages."""
+    prepare(pages.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: dict[tuple[str, bool], list[int]] = {}
+        for batch in batches:
+            for page in batch.column(0).to_pylist():
+                found = blocks(page or "")
+                for b, (keep, rule) in zip(found, decide(found), strict=True):
+                    mine = held.setdefault((rule, keep), [0, 0])
+                    mine[0] += 1
+                    mine[1] += len(b.text)
+        rows = [(*k, *v) for k, v in held.items()]
+        yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.string(), pa.bool_(), pa.int64(), pa.int64()))], names=["rule", "content", "n_blocks", "n_chars"])
+
+    got = pages.select("html").mapInArrow(run, "rule string, content boolean, n_blocks long, n_chars long")
+    return got.groupBy("rule", "content").agg(F.sum("n_blocks").alias("n_blocks"), F.sum("n_chars").alias("n_chars"))
