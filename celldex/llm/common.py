@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import os
 import tempfile
+import uuid
 from collections.abc import Iterable, Iterator
 from pathlib import Path
 
@@ -22,8 +23,9 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def prepare(spark: SparkSession) -> SparkSession:
     """Make this package importable for Python workers, and a checkpoint folder known.
 
-    The folder is the one named in ``spark.checkpoint.dir``; only where that is unset
-    (single-machine tests) a temporary one is made.
+    The folder is the one named in ``spark.checkpoint.dir``. Where that is unset, a session on one
+    machine (tests) gets a temporary one; on a cluster that is an error, for no other folder is known
+    to be shared. What this session writes there is deleted when the session's JVM ends.
     """
     sc = spark.sparkContext
     root = str(Path(__file__).resolve().parents[2])
@@ -32,10 +34,19 @@ def prepare(spark: SparkSession) -> SparkSession:
         sc.environment["PYTHONPATH"] = os.pathsep.join(x for x in (root, known) if x)
     if sc._jsc.sc().getCheckpointDir().isEmpty():
         named = sc.getConf().get("spark.checkpoint.dir")
+        if not named and not sc.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="celldex-checkpoint-"))
+        _delete_at_end(spark, sc._jsc.sc().getCheckpointDir().get())
     return spark
 
 
+def _delete_at_end(spark: SparkSession, path: str) -> None:
+    jvm = spark.sparkContext._jvm
+    where = jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(where)
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The folder all executors share, as a URI without a trailing slash."""
     prepare(spark)
@@ -43,14 +54,18 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def cut(df: DataFrame) -> DataFrame:
-    """Write df once to the shared checkpoint folder and go on from there.
-
-    Spark removes the files when nothing refers to them any more.
-    """
+    """Write df once to the shared checkpoint folder and go on from there."""
     prepare(df.sparkSession)
     return df.checkpoint(eager=True)
 
 
+def stored(df: DataFrame) -> DataFrame:
+    """Like cut(), as compressed columns: for tables of many small rows, read again in part."""
+    path = f"{shared_dir(df.sparkSession)}/table-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
 def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
@@ -104,9 +119,13 @@ def _steps(key: Column, bounds: list[int], lo: int, hi: int) -> Column:
     )
 
 
-def with_new_columns(df: DataFrame, **new: Column) -> DataFrame:
-    """df with columns whose names no column of df has (callers pass prefixed names)."""
-    clash = {c.lower() for c in df.columns} & {c.lower() for c in new}
-    if clash:
-        raise ValueError(f"reserved column names: {sorted(clash)}")
-    return df.withColumns(new)
+def free_names(df: DataFrame, *wanted: str) -> list[str]:
+    """Names like the wanted ones that no column of df has."""
+    taken = {c.lower() for c in df.columns}
+    out = []
+    for name in wanted:
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out
