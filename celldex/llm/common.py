@@ -119,6 +119,24 @@ def _steps(key: Column, bounds: list[int], lo: int, hi: int) -> Column:
     )
 
 
+#: Share of the rows above which a key is hot (1 / HOT of them), and parts that its rows are dealt into.
+HOT, SALTS = 4096, 64
+
+
+def join_split(left: DataFrame, right: DataFrame, on: list[str], hot: DataFrame, spread: list[str]) -> DataFrame:
+    """Inner join of left with right, which has one row for each key ``on``, in which rows of hot keys
+    are dealt over SALTS tasks by the columns ``spread``.
+
+    hot: the keys with more than 1 / HOT of left's rows, so at most HOT rows, which are broadcast.
+    """
+    few = F.broadcast(hot.select(*on, F.lit(True).alias("salt_hot")))
+    salt = F.when(F.col("salt_hot"), F.pmod(F.xxhash64(*spread), F.lit(SALTS))).otherwise(F.lit(0)).cast("int")
+    every = F.explode(F.when(F.col("salt_hot"), F.sequence(F.lit(0), F.lit(SALTS - 1))).otherwise(F.array(F.lit(0))))
+    a = left.join(few, on, "left").withColumn("salt", salt).drop("salt_hot")
+    b = right.join(few, on, "left").withColumn("salt", every).drop("salt_hot")
+    return a.join(b, [*on, "salt"]).drop("salt")
+
+
 def free_names(df: DataFrame, *wanted: str) -> list[str]:
     """Names like the wanted ones that no column of df has."""
     taken = {c.lower() for c in df.columns}

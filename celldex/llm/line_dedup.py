@@ -9,7 +9,7 @@ lines of white space alone stay.
 2. Of two lines one edit apart, the shorter having r code points, the first or the last
    (r - 1) // 2 are equal. Lines that share such a half with no other line are out; they cannot have
    a partner. (A fixed number of marks, MARK_BITS bits, is broadcast so that the texts of most other
-   lines need not be shuffled.)
+   lines need not be shuffled; likewise for variants that nothing shares.)
 3. The rest emit the keys of all their variants with one code point deleted inside the half that may
    differ. Keys come from running exclusive-ors of rotated code point hashes, so a line's variants
    cost time linear in its length.
@@ -17,6 +17,8 @@ lines of white space alone stay.
    apart, so the earliest of them stands for the group; a line that equals a variant of longer ones is
    one edit from each of them. So groups of any size give as many pairs as they have lines.
 5. ``levenshtein`` verifies each pair, and every line that has an earlier partner goes.
+
+Rows of a line, variant or partner that is hot are dealt over many tasks in each join.
 """
 
 from __future__ import annotations
@@ -24,7 +26,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from celldex.llm.common import cut
+from celldex.llm.common import HOT, cut, free_names, join_split, stored
 
 MIN_CHARS, MARK_BITS = 16, 18
 #: exact_chars that leaves no line out.
@@ -57,9 +59,9 @@ def _halves() -> Column:
 
 
 def _places(rows: DataFrame) -> DataFrame:
-    """Distinct lines: h1, h2, first and last place (doc_id, line_no), halves."""
+    """Distinct lines: h1, h2, first and last place (doc_id, line_no), number of places, halves."""
     place = F.struct("doc_id", "line_no")
-    return rows.groupBy("h1", "h2").agg(F.min(place).alias("first"), F.max(place).alias("last"), F.first("halves").alias("halves"))
+    return rows.groupBy("h1", "h2").agg(F.min(place).alias("first"), F.max(place).alias("last"), F.count("*").alias("places"), F.first("halves").alias("halves"))
 
 
 def _rotated(x: str, by: str) -> Column:
@@ -89,14 +91,9 @@ def removed_lines(docs: DataFrame, min_chars: int = MIN_CHARS, exact_chars: int
         .join(distinct.select("h1", "h2", "first"), ["h1", "h2"])
     )
 
-    mark = F.pmod(F.xxhash64("h1", "h2", F.lit(2)), F.lit(1 << MARK_BITS))
-    marks = wanted.select(mark.alias("mark")).distinct()  # at most 2^MARK_BITS numbers
     texts = (
-        rows.select("doc_id", "line_no", "line", *_hashes())
-        .withColumn("mark", mark)
-        .join(F.broadcast(marks), "mark", "left_semi")
-        .join(wanted, ["h1", "h2"])
-        .where(F.col("doc_id").eqNullSafe(F.col("first.doc_id")) & (F.col("line_no") == F.col("first.line_no")))
+        _marked(rows.select("doc_id", "line_no", "line", *_hashes()), wanted, ["h1", "h2"])
+        .join(wanted.withColumns({"w1": F.col("h1"), "w2": F.col("h2")}).drop("h1", "h2"), _is_first())  # one place each, so no key is hot
         .groupBy("h1", "h2")
         .agg(F.first("line").alias("line"), F.first("first").alias("first"), F.first("ks").alias("ks"))
     )
@@ -105,18 +102,19 @@ def removed_lines(docs: DataFrame, min_chars: int = MIN_CHARS, exact_chars: int
     pairs = cut(_candidate_pairs(texts))
     left = texts.select(F.col("h1").alias("a1"), F.col("h2").alias("a2"), F.col("line").alias("line_a"))
     right = texts.select(F.col("h1").alias("b1"), F.col("h2").alias("b2"), F.col("line").alias("line_b"))
+    of_a, of_b = (_hot(pairs.groupBy(*k).agg(F.count("*").alias("n"))) for k in (["a1", "a2"], ["b1", "b2"]))
+    both = join_split(pairs, left, ["a1", "a2"], of_a, ["b1", "b2"])
     near = (
-        pairs.join(left, ["a1", "a2"]).join(right, ["b1", "b2"])
+        join_split(both, right, ["b1", "b2"], of_b, ["a1", "a2"])
         .where(F.levenshtein("line_a", "line_b", 1) == 1)
         .groupBy(F.col("b1").alias("h1"), F.col("b2").alias("h2"))
         .agg(F.min("first_a").alias("near"))
     )
-    changed = distinct.select("h1", "h2", "first", (~F.col("first").eqNullSafe(F.col("last"))).alias("many")).join(near, ["h1", "h2"], "left").where("many OR near IS NOT NULL")
+    changed = cut(distinct.select("h1", "h2", "first", "places", (~F.col("first").eqNullSafe(F.col("last"))).alias("many")).join(near, ["h1", "h2"], "left").where("many OR near IS NOT NULL"))
     here = F.struct("doc_id", "line_no")
+    again = join_split(rows.select("doc_id", "line_no", *_hashes()), changed, ["h1", "h2"], _hot(distinct.withColumnRenamed("places", "n")), ["doc_id", "line_no"])
     return (
-        rows.select("doc_id", "line_no", *_hashes())
-        .join(changed, ["h1", "h2"])
-        .where(~here.eqNullSafe(F.col("first")) | F.col("near").isNotNull())
+        again.where(~here.eqNullSafe(F.col("first")) | F.col("near").isNotNull())
         .withColumn("equal", ~here.eqNullSafe(F.col("first")))
         .withColumn("kept", F.when(F.col("equal"), F.col("first")).otherwise(F.col("near")))
         .select("doc_id", "line_no", F.col("kept.doc_id").alias("kept_doc_id"), F.col("kept.line_no").alias("kept_line_no"), F.when(F.col("equal"), 0).otherwise(1).alias("distance"))
@@ -124,6 +122,26 @@ def removed_lines(docs: DataFrame, min_chars: int = MIN_CHARS, exact_chars: int
     )
 
 
+def _is_first() -> Column:
+    return (
+        (F.col("h1") == F.col("w1")) & (F.col("h2") == F.col("w2"))
+        & F.col("doc_id").eqNullSafe(F.col("first.doc_id")) & (F.col("line_no") == F.col("first.line_no"))
+    )
+
+
+def _hot(counted: DataFrame) -> DataFrame:
+    """Of keys with their number of rows n, those with more than 1 / HOT of all rows."""
+    total = counted.agg(F.sum("n")).first()[0] or 0
+    return counted.where(F.col("n") > total / HOT)
+
+
+def _marked(rows: DataFrame, keys: DataFrame, on: list[str]) -> DataFrame:
+    """The rows whose key may be among keys: a fixed number of marks, MARK_BITS bits, is broadcast."""
+    mark = F.pmod(F.xxhash64(*on, F.lit(2)), F.lit(1 << MARK_BITS))
+    marks = keys.select(mark.alias("mark")).distinct()  # at most 2^MARK_BITS numbers
+    return rows.withColumn("mark", mark).join(F.broadcast(marks), "mark", "left_semi").drop("mark")
+
+
 def _candidate_pairs(texts: DataFrame) -> DataFrame:
     """(a1, a2, first_a) earlier than (b1, b2): lines that share a variant inside a half."""
     chars = texts.select("h1", "h2", "first", "ks", F.length("line").alias("n"), F.posexplode(F.split("line", "")).alias("i", "c"))
@@ -143,14 +161,17 @@ def _candidate_pairs(texts: DataFrame) -> DataFrame:
     same = at.where("own").where(inside).select("h1", "h2", "first", F.lit("same").alias("role"), F.xxhash64("half", "i", "variant").alias("g"))
     whole = at.where("own AND i = 0").select("h1", "h2", "first", F.lit("whole").alias("role"), F.xxhash64("half", F.lit(-1), "whole").alias("g"))
     longer = at.where("NOT own").where(inside).select("h1", "h2", "first", F.lit("longer").alias("role"), F.xxhash64("half", F.lit(-1), "variant").alias("g")).distinct()
-    variants = same.union(whole).union(longer)
+    variants = stored(same.union(whole).union(longer))
+    many = cut(variants.groupBy("g").agg(F.count("*").alias("n")).where("n > 1"))
+    met = _marked(variants, many, ["g"])
     me = F.struct("first", "h1", "h2")
-    groups = variants.groupBy("g").agg(
-        F.count("*").alias("m"),
+    groups = met.groupBy("g").agg(
+        F.count("*").alias("n"),
         F.min(F.when(F.col("role") == "same", me)).alias("earliest"),
         F.min(F.when(F.col("role") == "whole", me)).alias("whole"),
-    ).where("m > 1").drop("m")
-    met = variants.join(groups, "g").withColumn("other", F.when(F.col("role") == "same", F.col("earliest")).when(F.col("role") == "longer", F.col("whole")))
+    ).where("n > 1").drop("n")
+    met = join_split(met, groups, ["g"], _hot(many), ["h1", "h2"])
+    met = met.withColumn("other", F.when(F.col("role") == "same", F.col("earliest")).when(F.col("role") == "longer", F.col("whole")))
     met = met.where("other IS NOT NULL").withColumn("me", me).where("me <> other")
     return met.select(F.least("me", "other").alias("a"), F.greatest("me", "other").alias("b")).distinct().select(
         F.col("a.h1").alias("a1"), F.col("a.h2").alias("a2"), F.col("a.first").alias("first_a"), F.col("b.h1").alias("b1"), F.col("b.h2").alias("b2")
@@ -162,25 +183,26 @@ def drop_lines(docs: DataFrame, min_chars: int = MIN_CHARS, exact_chars: int | N
 
     ``n_chars``, where there is such a column, is brought up to date. A null text stays null.
     """
-    gone = removed_lines(docs, min_chars, exact_chars).groupBy(F.col("doc_id").alias("__doc")).agg(F.collect_set("line_no").alias("__gone"))  # at most the lines of one text
+    doc, at, new = free_names(docs, "line_doc", "line_gone", "line_text")
+    gone = removed_lines(docs, min_chars, exact_chars).groupBy(F.col("doc_id").alias(doc)).agg(F.collect_set("line_no").alias(at))  # at most the lines of one text
     kept = F.array_join(
         F.transform(
             F.filter(
                 F.transform(F.split("text", "\n", -1), lambda line, i: F.struct(line.alias("line"), i.alias("i"))),
-                lambda x: ~F.array_contains("__gone", x["i"]),
+                lambda x: ~F.array_contains(at, x["i"]),
             ),
             lambda x: x["line"],
         ),
         "\n",
     )
-    out = docs.join(gone, docs["doc_id"].eqNullSafe(gone["__doc"]), "left")
-    text = F.when(F.col("__gone").isNull() | F.col("text").isNull(), F.col("text")).otherwise(kept)
+    out = docs.join(gone, docs["doc_id"].eqNullSafe(gone[doc]), "left")
+    text = F.when(F.col(at).isNull() | F.col("text").isNull(), F.col("text")).otherwise(kept)
     cols = []
     for name in docs.columns:
         if name == "text":
-            cols.append(F.col("__text").alias("text"))
+            cols.append(F.col(new).alias("text"))
         elif name == "n_chars":
-            cols.append(F.when(F.col("__gone").isNull(), F.col("n_chars")).otherwise(F.length("__text")).cast(docs.schema[name].dataType).alias("n_chars"))
+            cols.append(F.when(F.col(at).isNull(), F.col("n_chars")).otherwise(F.length(new)).cast(docs.schema[name].dataType).alias("n_chars"))
         else:
             cols.append(F.col(name))
-    return out.withColumn("__text", text).select(*cols)
+    return out.withColumn(new, text).select(*cols)

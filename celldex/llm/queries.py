@@ -141,9 +141,15 @@ SELECT gone.doc_id, gone.line_no, k.doc_id AS kept_doc_id, k.line_no AS kept_lin
 """
 
 
+#: The same for lines of every length: shorter ones, blank lines apart, take part in equality alone.
+ALL_LINES_SQL = LINES_SQL.replace("WHERE length(line) >= 16", r"WHERE length(line) >= 16 OR regexp_matches(line, '[^ \t\n\x0B\f\r]')").replace(
+    "AS s FROM firsts", "AS s FROM firsts WHERE length(line) >= 16"
+)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {f.__name__: f for f in ALL}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_chat": CHAT_SQL, "line_dedup_from_16": LINES_SQL}
+    return {"op1_chat": CHAT_SQL, "op10_line_dedup": ALL_LINES_SQL, "line_dedup_from_16": LINES_SQL}
