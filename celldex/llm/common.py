@@ -123,6 +123,12 @@ def _steps(key: Column, bounds: list[int], lo: int, hi: int) -> Column:
 HOT, SALTS = 4096, 64
 
 
+def hot_keys(counted: DataFrame) -> DataFrame:
+    """Of keys with their number of rows n, those with more than 1 / HOT of all rows."""
+    total = counted.agg(F.sum("n")).first()[0] or 0
+    return counted.where(F.col("n") > total / HOT)
+
+
 def join_split(left: DataFrame, right: DataFrame, on: list[str], hot: DataFrame, spread: list[str]) -> DataFrame:
     """Inner join of left with right, which has one row for each key ``on``, in which rows of hot keys
     are dealt over SALTS tasks by the columns ``spread``.

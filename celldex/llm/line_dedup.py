@@ -26,7 +26,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from celldex.llm.common import HOT, cut, free_names, join_split, stored
+from celldex.llm.common import cut, free_names, hot_keys, join_split, stored
 
 MIN_CHARS, MARK_BITS = 16, 18
 #: exact_chars that leaves no line out.
@@ -102,7 +102,7 @@ def removed_lines(docs: DataFrame, min_chars: int = MIN_CHARS, exact_chars: int
     pairs = cut(_candidate_pairs(texts))
     left = texts.select(F.col("h1").alias("a1"), F.col("h2").alias("a2"), F.col("line").alias("line_a"))
     right = texts.select(F.col("h1").alias("b1"), F.col("h2").alias("b2"), F.col("line").alias("line_b"))
-    of_a, of_b = (_hot(pairs.groupBy(*k).agg(F.count("*").alias("n"))) for k in (["a1", "a2"], ["b1", "b2"]))
+    of_a, of_b = (hot_keys(pairs.groupBy(*k).agg(F.count("*").alias("n"))) for k in (["a1", "a2"], ["b1", "b2"]))
     both = join_split(pairs, left, ["a1", "a2"], of_a, ["b1", "b2"])
     near = (
         join_split(both, right, ["b1", "b2"], of_b, ["a1", "a2"])
@@ -112,7 +112,7 @@ def removed_lines(docs: DataFrame, min_chars: int = MIN_CHARS, exact_chars: int
     )
     changed = cut(distinct.select("h1", "h2", "first", "places", (~F.col("first").eqNullSafe(F.col("last"))).alias("many")).join(near, ["h1", "h2"], "left").where("many OR near IS NOT NULL"))
     here = F.struct("doc_id", "line_no")
-    again = join_split(rows.select("doc_id", "line_no", *_hashes()), changed, ["h1", "h2"], _hot(distinct.withColumnRenamed("places", "n")), ["doc_id", "line_no"])
+    again = join_split(rows.select("doc_id", "line_no", *_hashes()), changed, ["h1", "h2"], hot_keys(distinct.withColumnRenamed("places", "n")), ["doc_id", "line_no"])
     return (
         again.where(~here.eqNullSafe(F.col("first")) | F.col("near").isNotNull())
         .withColumn("equal", ~here.eqNullSafe(F.col("first")))
@@ -129,12 +129,6 @@ def _is_first() -> Column:
     )
 
 
-def _hot(counted: DataFrame) -> DataFrame:
-    """Of keys with their number of rows n, those with more than 1 / HOT of all rows."""
-    total = counted.agg(F.sum("n")).first()[0] or 0
-    return counted.where(F.col("n") > total / HOT)
-
-
 def _marked(rows: DataFrame, keys: DataFrame, on: list[str]) -> DataFrame:
     """The rows whose key may be among keys: a fixed number of marks, MARK_BITS bits, is broadcast."""
     mark = F.pmod(F.xxhash64(*on, F.lit(2)), F.lit(1 << MARK_BITS))
@@ -170,7 +164,7 @@ def _candidate_pairs(texts: DataFrame) -> DataFrame:
         F.min(F.when(F.col("role") == "same", me)).alias("earliest"),
         F.min(F.when(F.col("role") == "whole", me)).alias("whole"),
     ).where("n > 1").drop("n")
-    met = join_split(met, groups, ["g"], _hot(many), ["h1", "h2"])
+    met = join_split(met, groups, ["g"], hot_keys(many), ["h1", "h2"])
     met = met.withColumn("other", F.when(F.col("role") == "same", F.col("earliest")).when(F.col("role") == "longer", F.col("whole")))
     met = met.where("other IS NOT NULL").withColumn("me", me).where("me <> other")
     return met.select(F.least("me", "other").alias("a"), F.greatest("me", "other").alias("b")).distinct().select(

@@ -4,17 +4,22 @@ A text is lowered and split at white space; its features are runs of ``WIDTH`` w
 is one run), each weighted by how often it occurs times its inverse document frequency. Likeness is
 weighted Jaccard: the sum of the smaller weights over the sum of the larger ones.
 
-1. Document frequencies are counted over all documents in a table of 2^DF_BITS hashed counters, so
-   the table's size is fixed; shingles that share a counter share a weight, in every document alike.
+1. Document frequencies are counted over all documents in a sketch of fixed size: ``DF_ROWS`` rows of
+   2^DF_BITS counters. A shingle's frequency is the least of its counters less the mean load of a
+   counter, and at least the sketch's error, four standard deviations of that load. So shingles too
+   rare for the sketch to tell apart all have one weight, instead of the noise of their counters, and
+   the frequent ones, which TF-IDF is about, have theirs.
 2. Equal word sequences are one text from here on; the least doc_id stands for them.
 3. ``BANDS`` keys of ``ROWS`` improved consistent weighted samples each put texts into buckets. A
    sample agrees between two texts with a probability equal to their likeness.
-4. In each bucket the least text is compared with all others, exactly; likenesses of the threshold
-   or more are links. Their connected components are the first classes.
-5. Buckets of three or more texts may hide further links, between texts of different classes. They
-   are compared in bounded blocks (at most 2 * BLOCK texts in a task's memory); a block gives a
-   spanning forest of its links, never all pairs. So no link between texts that share a bucket is
-   lost, whatever the bucket's size.
+4. Of buckets with the same texts one is taken. In each, the text that meets most others in all
+   buckets, the pivot, is compared with all others, exactly; likenesses of the threshold or more are
+   links. Their connected components are the first classes.
+5. Buckets of three or more texts may hide further links, between texts of different classes. Texts
+   outside of a bucket's largest class are compared with all of the bucket in bounded blocks (about
+   2 * BLOCK texts or 2 * BLOCK_CHARS code points in a task's memory): the work is the bucket's size
+   times the number of those texts. A block gives a spanning forest of its links, never all pairs. So
+   no link between texts that share a bucket is lost, whatever the bucket's size.
 
 The chance that two texts at exactly the threshold share no bucket is (1 - 0.8^3)^12 < 0.0002.
 """
@@ -30,81 +35,103 @@ from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from celldex.llm.common import cut, doc_chunks, prepare
+from celldex.llm.common import cut, doc_chunks, free_names, hot_keys, join_split, prepare
 from celldex.llm.components import components
 
-WIDTH, THRESHOLD, DF_BITS, BANDS, ROWS, BLOCK = 5, 0.8, 20, 12, 3, 128
+WIDTH, THRESHOLD, DF_ROWS, DF_BITS, BANDS, ROWS = 5, 0.8, 2, 19, 12, 3
+#: Texts of a block, and code points of a block of longer texts, on average.
+BLOCK, BLOCK_CHARS = 512, 1 << 20
+#: Bits of a hashed shingle; the rest of 64 hold the number of its text in a run of texts.
+SHINGLE_BITS = 44
 #: Random triples for each sample; a shingle picks one by its hash.
 TRIPLE_BITS, SEED = 14, 20240501
 #: Counters that one row of the frequency table carries between tasks.
 SLICE = 1 << 14
 
-#: Words whose hashes a worker remembers.
-MAX_WORDS = 200_000
-
 _MUL = np.uint64(0x9E3779B97F4A7C15)
-_WORDS: dict[str, int] = {}
+#: Odd numbers that place shingles in the rows of the sketch.
+_ROW_MUL = np.random.default_rng(20240502).integers(1, 1 << 62, 8, np.int64).astype(np.uint64) * np.uint64(4) + np.uint64(3)
+#: Is a code point white space, as str.split() sees it? All are below 0x3001.
+_SPACE = np.array([chr(c).isspace() for c in range(0x3001)] + [False])
+#: Powers of _MUL, as many as the longest word so far has code points, and more.
+_POWERS = np.zeros(0, np.uint64)
 
 
-def word_hashes(words: list[str]) -> np.ndarray:
-    """64-bit hashes of words, remembered by the worker for words it has seen."""
-    global _WORDS
-    got = list(map(_WORDS.get, words))
-    if None in got:
-        if len(_WORDS) > MAX_WORDS:
-            _WORDS = {}
-        at = -1
-        for _ in range(got.count(None)):
-            at = got.index(None, at + 1)
-            w = words[at]
-            got[at] = _WORDS[w] = xxhash.xxh3_64_intdigest(w.encode("utf-8", "replace"))
-    return np.array(got, np.uint64)
+def word_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """64-bit hashes of the words of all texts, lowered and split at white space; words per text.
 
+    A word's hash is a polynomial in its mixed code points, computed for all texts at once.
+    """
+    global _POWERS
+    low = [t.lower() for t in texts]
+    sizes = np.array([len(t) for t in low], np.int64)
+    points = np.frombuffer((" ".join(low) + " ").encode("utf-32-le", "surrogatepass"), np.uint32)
+    gap = _SPACE[np.minimum(points, len(_SPACE) - 1)]
+    begin = np.flatnonzero(gap[:-1] & ~gap[1:]) + 1
+    if not gap[0]:
+        begin = np.concatenate([[0], begin])
+    end = np.flatnonzero(~gap[:-1] & gap[1:]) + 1
+    long = end - begin
+    within = np.arange(int(long.sum())) - np.repeat(np.cumsum(long) - long, long)
+    need = int(long.max(initial=0))
+    if need > len(_POWERS):
+        _POWERS = np.multiply.accumulate(np.concatenate([[np.uint64(1)], np.full(2 * need, _MUL)]))
+    x = (points[~gap] + np.uint64(1)) * _MUL
+    x ^= x >> np.uint64(31)
+    x *= _POWERS[within]
+    got = np.add.reduceat(x, np.cumsum(long) - long) if len(begin) else np.zeros(0, np.uint64)
+    got = (got ^ (got >> np.uint64(32))) * _MUL
+    starts = np.cumsum(sizes + 1) - (sizes + 1)  # each text is followed by one space
+    return got, np.diff(np.append(np.searchsorted(begin, starts), len(begin)))
 
-def shingles(texts: list[str], width: int = WIDTH) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Hashed shingles of all texts in one array, the text each belongs to, and words per text.
 
-    Within a text they are sorted, with repeats.
-    """
-    split = [t.lower().split() for t in texts]
-    sizes = np.array([len(x) for x in split], np.int64)
-    flat = word_hashes([w for x in split for w in x])
+def features(texts: list[str], width: int = WIDTH) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct hashed shingles of each text, sorted, how often each occurs in it, its text, and words
+    per text."""
+    flat, sizes = word_hashes(texts)
+    return (*_features(flat, sizes, width), sizes)
+
+
+def _features(flat: np.ndarray, sizes: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     begin = np.cumsum(sizes) - sizes
     count = np.where(sizes == 0, 0, np.maximum(sizes - width + 1, 1))
-    owner = np.repeat(np.arange(len(texts)), count)
+    owner = np.repeat(np.arange(len(sizes)), count)
     at = np.arange(len(owner)) - np.repeat(np.cumsum(count) - count, count) + begin[owner]
-    last = (begin + sizes)[owner]
     padded = np.concatenate([flat, np.zeros(width, np.uint64)])
+    short = np.flatnonzero((sizes > 0) & (sizes < width))
     out = np.zeros(len(owner), np.uint64)
     for i in range(width):
-        out = out * _MUL + np.where(at + i < last, padded[at + i], np.uint64(1))
+        nth = padded[at + i]
+        if len(short):
+            of_short = (np.cumsum(count) - count)[short]
+            nth[of_short[sizes[short] <= i]] = 1
+        out = out * _MUL + nth
         out ^= out >> np.uint64(31)
-    order = np.lexsort((out, owner))
-    return out[order], owner, sizes
-
-
-def features(texts: list[str], width: int = WIDTH) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Distinct shingles, how often each occurs in its text, its text, and words per text."""
-    got, owner, sizes = shingles(texts, width)
-    new = np.ones(len(got), bool)
-    new[1:] = (got[1:] != got[:-1]) | (owner[1:] != owner[:-1])
+    low = np.uint64(64 - SHINGLE_BITS)
+    key = (owner.astype(np.uint64) << np.uint64(SHINGLE_BITS)) | (out * _MUL >> low)
+    key.sort()
+    new = np.ones(len(key), bool)
+    new[1:] = key[1:] != key[:-1]
     first = np.flatnonzero(new)
-    return got[first], np.diff(np.append(first, len(got))), owner[first], sizes
+    key = key[first]
+    return key & np.uint64((1 << SHINGLE_BITS) - 1), np.diff(np.append(first, len(owner))), (key >> np.uint64(SHINGLE_BITS)).astype(np.int64)
 
 
-def counter_of(shingle: np.ndarray, bits: int = DF_BITS) -> np.ndarray:
-    return ((shingle * _MUL) >> np.uint64(64 - bits)).astype(np.int64)
+def counters_of(shingle: np.ndarray, rows: int = DF_ROWS, bits: int = DF_BITS) -> list[np.ndarray]:
+    """The place of each shingle in each row of the sketch."""
+    return [((shingle * _ROW_MUL[r]) >> np.uint64(64 - bits)).astype(np.int64) for r in range(rows)]
 
 
-def document_frequencies(docs: DataFrame, width: int = WIDTH, bits: int = DF_BITS) -> tuple[np.ndarray, int]:
-    """For each of 2^bits counters, in how many texts its shingles occur; and the number of texts."""
+def document_frequencies(docs: DataFrame, width: int = WIDTH, rows: int = DF_ROWS, bits: int = DF_BITS) -> tuple[np.ndarray, int]:
+    """The counters, one row each, of how many texts hold their shingles; and the number of texts."""
     prepare(docs.sparkSession)
-    size, step = 1 << bits, min(SLICE, 1 << bits)
+    size, step = rows << bits, min(SLICE, 1 << bits)
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total, n = np.zeros(size, np.int64), 0
+        total, n = np.zeros((rows, 1 << bits), np.int64), 0
         for _, texts in doc_chunks(batches, text=0):
-            total += np.bincount(counter_of(features(texts, width)[0], bits), minlength=size)
+            for r, at in enumerate(counters_of(features(texts, width)[0], rows, bits)):
+                total[r] += np.bincount(at, minlength=1 << bits)
             n += len(texts)
         if n:
             slices = total.reshape(-1, step).astype("<u4")
@@ -124,14 +151,22 @@ def document_frequencies(docs: DataFrame, width: int = WIDTH, bits: int = DF_BIT
     shape = "slice int, docs long, counts binary"
     partial = docs.select("text").mapInArrow(count, shape)
     df, n = np.zeros(size, np.int64), 0
-    for r in partial.repartition("slice").mapInArrow(add, shape).toLocalIterator():  # 2^bits numbers in all
+    for r in partial.repartition("slice").mapInArrow(add, shape).toLocalIterator():  # rows * 2^bits numbers in all
         df[r["slice"] * step : (r["slice"] + 1) * step] += np.frombuffer(r["counts"], "<i8")
         n = max(n, r["docs"])
-    return df, n
+    return df.reshape(rows, -1), n
 
 
 def idf_table(df: np.ndarray, n: int) -> np.ndarray:
-    return (np.log((1.0 + n) / (1.0 + df)) + 1.0).clip(1.0).astype(np.float32)
+    """Inverse document frequency for each counter; a shingle's is the largest of its counters'."""
+    load = df.sum(axis=1, keepdims=True) / df.shape[1]
+    known = np.maximum(df - load, 4 * np.sqrt(load) + 1)
+    return (np.log((1.0 + n) / (1.0 + known)) + 1.0).clip(1.0).astype(np.float32)
+
+
+def idf_of(shingle: np.ndarray, table: np.ndarray) -> np.ndarray:
+    got = [row[at] for row, at in zip(table, counters_of(shingle, len(table), table.shape[1].bit_length() - 1), strict=True)]
+    return np.maximum.reduce(got)
 
 
 class Sampler:
@@ -150,7 +185,7 @@ class Sampler:
         log_w = np.log(weight).astype(np.float32)
         size = np.diff(np.append(begin, len(shingle)))
         keys = np.zeros((len(begin), bands), np.uint64)
-        tie = (shingle >> np.uint64(40)).astype(np.float32) * np.float32(1e-5 / (1 << 24))
+        tie = (shingle >> np.uint64(SHINGLE_BITS - 24)).astype(np.float32) * np.float32(1e-5 / (1 << 24))
         for k in range(bands * rows):
             at = ((shingle * self.pick[k]) >> np.uint64(64 - TRIPLE_BITS)).astype(np.int64)
             r, beta = self.r[k][at], self.beta[k][at]
@@ -178,25 +213,28 @@ def _sampler() -> Sampler:
 
 
 def signatures(docs: DataFrame, idf: Broadcast, width: int = WIDTH) -> DataFrame:
-    """doc_id, h1, h2 (of the word sequence), bands (empty if the text has no word)."""
+    """Of (doc_id, text, x): doc_id, x, h1, h2 (of the word sequence), bands (empty if the text has no word)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sampler = _sampler()
-        for (keys,), texts in doc_chunks(batches):
-            got, tf, owner, sizes = features(texts, width)
+        for (keys, said), texts in doc_chunks(batches):
+            flat, sizes = word_hashes(texts)
+            got, tf, owner = _features(flat, sizes, width)
             begin = np.searchsorted(owner, np.flatnonzero(sizes))
             bands = np.zeros((0, BANDS), np.uint64)
             if len(got):
-                bands = sampler.bands(got, tf * idf.value[counter_of(got)], begin)
+                bands = sampler.bands(got, tf * idf_of(got, idf.value), begin)
             ends = np.concatenate([[0], np.cumsum(np.where(sizes > 0, BANDS, 0))])
-            whole = [xxhash.xxh3_128_digest("\n".join(t.lower().split()).encode("utf-8", "replace")) for t in texts]
+            cuts = np.concatenate([[0], np.cumsum(sizes) * 8]).tolist()
+            words = flat.astype("<u8").tobytes()
+            whole = [xxhash.xxh3_128_digest(words[lo:hi]) for lo, hi in zip(cuts, cuts[1:], strict=False)]
             two = np.frombuffer(b"".join(whole), "<i8").reshape(-1, 2)
             yield pa.RecordBatch.from_arrays(
-                [pa.array(keys, pa.int64()), pa.array(two[:, 0]), pa.array(two[:, 1]), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(bands.reshape(-1).view(np.int64)))],
-                names=["doc_id", "h1", "h2", "bands"],
+                [pa.array(keys, pa.int64()), pa.array(said, pa.int64()), pa.array(two[:, 0]), pa.array(two[:, 1]), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(bands.reshape(-1).view(np.int64)))],
+                names=["doc_id", "x", "h1", "h2", "bands"],
             )
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, h1 long, h2 long, bands array<long>")
+    return docs.select("doc_id", "text", "x").mapInArrow(run, "doc_id long, x long, h1 long, h2 long, bands array<long>")
 
 
 class Weighted:
@@ -206,7 +244,7 @@ class Weighted:
 
     def __init__(self, text: str, idf: np.ndarray, width: int):
         self.keys, tf, _, _ = features([text], width)
-        self.weights = tf * idf[counter_of(self.keys)].astype(np.float64)
+        self.weights = tf * idf_of(self.keys, idf).astype(np.float64)
         self.total = float(self.weights.sum())
 
     def likeness(self, other: Weighted) -> float:
@@ -246,7 +284,7 @@ def block_links(units: DataFrame, idf: Broadcast, threshold: float, width: int)
         if len(set(comps)) < 2:
             return
         keys, tf, owner, _ = features(texts, width)
-        weight = tf * idf.value[counter_of(keys)].astype(np.float64)
+        weight = tf * idf_of(keys, idf.value).astype(np.float64)
         n = len(nodes)
         total = np.bincount(owner, weight, n)
         # feature copies: the smaller of two counts is the number of copies that both have
@@ -257,7 +295,10 @@ def block_links(units: DataFrame, idf: Broadcast, threshold: float, width: int)
         shared = seen[column] > 1
         rows, unit, cols = owner[copy][shared], (weight / tf)[copy][shared], column[shared]
         cols = np.unique(cols, return_inverse=True)[1]
-        both = np.zeros((n, n))
+        comp = np.array(comps)
+        kinds, often = np.unique(comp, return_counts=True)
+        outer = np.flatnonzero(comp != kinds[often.argmax()])  # a link has an end outside of the largest component
+        both = np.zeros((len(outer), n))
         order = np.argsort(cols, kind="stable")
         rows, unit, cols = rows[order], unit[order], cols[order]
         step = 4096
@@ -265,10 +306,10 @@ def block_links(units: DataFrame, idf: Broadcast, threshold: float, width: int)
             i, j = np.searchsorted(cols, (lo, lo + step))
             m = np.zeros((n, step), np.float32)
             m[rows[i:j], cols[i:j] - lo] = np.sqrt(unit[i:j])
-            both += m @ m.T
-        like = both / np.maximum(total[:, None] + total[None, :] - both, 1e-12)
-        comp = np.array(comps)
-        x, y = np.nonzero(np.triu(like >= threshold - 1e-5, 1) & (comp[:, None] != comp[None, :]))
+            both += m[outer] @ m.T
+        like = both / np.maximum(total[outer, None] + total[None, :] - both, 1e-12)
+        x, y = np.nonzero((like >= threshold - 1e-5) & (comp[outer, None] != comp[None, :]))
+        near, x = like[x, y], outer[x]
         up = {c: c for c in set(comps)}
         exact: dict[int, Weighted] = {}
 
@@ -278,10 +319,10 @@ def block_links(units: DataFrame, idf: Broadcast, threshold: float, width: int)
                 c = up[c]
             return c
 
-        for p, q in zip(x.tolist(), y.tolist(), strict=True):
+        for p, q, close in zip(x.tolist(), y.tolist(), near.tolist(), strict=True):
             a, b = find(comps[p]), find(comps[q])
             if a != b:
-                if abs(like[p, q] - threshold) < 1e-4:  # single precision cannot tell
+                if abs(close - threshold) < 1e-4:  # single precision cannot tell
                     for k in (p, q):
                         exact.setdefault(k, Weighted(texts[k], idf.value, width))
                     if exact[p].likeness(exact[q]) < threshold:
@@ -307,59 +348,122 @@ def block_links(units: DataFrame, idf: Broadcast, threshold: float, width: int)
         if len(held[0]) > 1:
             yield done()
 
-    return units.select("band", "key", "lo", "hi", "node", "component", "text").mapInArrow(run, "a long, b long").withColumn("a", F.col("a"))
+    return units.select("band", "key", "lo", "hi", "node", "component", "text").mapInArrow(run, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, threshold: float = THRESHOLD, width: int = WIDTH) -> DataFrame:
     """doc_id, class_id: the least doc_id of those linked, through any number of links, with it.
 
     A row for each row of docs. Null texts count as empty; texts without a word are copies of each
-    other. Rows with a null doc_id, and those that repeat a doc_id, are compared like any other by
-    their text (repeats of a number share a class). An empty table gives an empty table. Other
-    columns are not read.
+    other. Rows with a null doc_id, and those that repeat a doc_id with the same or another text, are
+    compared like any other; a class without any doc_id has a null class_id. An empty table gives an
+    empty table. Other columns are not read.
     """
+    signed, classes = _classes(docs, threshold, width)
+    return signed.select("doc_id", "h1", "h2").join(classes.select("h1", "h2", "class_id"), ["h1", "h2"]).select("doc_id", "class_id")
+
+
+def _classes(docs: DataFrame, threshold: float, width: int) -> tuple[DataFrame, DataFrame]:
+    """(doc_id, x, h1, h2) of every row; (h1, h2, first, class_id, head) of every different text, where
+    first and head are the (doc_id, x) of the text's and the class's first row, x being a text hash."""
     spark = prepare(docs.sparkSession)
-    src = docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].alias("text"))
-    idf = spark.sparkContext.broadcast(idf_table(*document_frequencies(src, width)))  # 2^DF_BITS numbers
+    src = docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].alias("text"), F.xxhash64(docs["text"]).alias("x"))
+    idf = spark.sparkContext.broadcast(idf_table(*document_frequencies(src, width)))  # DF_ROWS * 2^DF_BITS numbers
     signed = cut(signatures(src, idf, width))
 
-    texts = signed.groupBy("h1", "h2").agg(F.min("doc_id").alias("node"), F.first("bands").alias("bands"))
-    members = cut(texts.where("node IS NOT NULL").select("node", F.posexplode("bands").alias("band", "key")).distinct())
-    sized = members.groupBy("band", "key").agg(F.min("node").alias("pivot"), F.count("*").alias("n")).where("n > 1")
-    held = cut(members.join(sized, ["band", "key"]))
-    wanted = held.select("node").distinct()
-    known = cut(src.join(wanted, src["doc_id"] == wanted["node"], "left_semi").dropDuplicates(["doc_id"]).withColumnRenamed("doc_id", "node"))
-
-    pairs = held.where("node <> pivot").select(F.col("pivot").alias("a"), F.col("node").alias("b")).distinct()
-    pairs = pairs.join(known.select(F.col("node").alias("b"), F.col("text").alias("text_b")), "b")
-    pairs = pairs.join(known.select(F.col("node").alias("a"), F.col("text").alias("text_a")), "a").sortWithinPartitions("a")
-    links = cut(verify(pairs, idf, threshold, width))
+    # nulls sort first, and a class is named by a number if it has one
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "x")).alias("first")
+    texts = cut(signed.groupBy("h1", "h2").agg(first, F.first("bands").alias("bands")).withColumn("node", F.monotonically_increasing_id()))
+    members = texts.select("node", F.posexplode("bands").alias("band", "key"))
+    sized = cut(members.groupBy("band", "key").agg(F.count("*").alias("n")).where("n > 1"))
+    met = cut(join_split(members, sized, ["band", "key"], hot_keys(sized), ["node"]))
+    # the text that meets most others is the most likely one to be like them all
+    ranked = met.join(met.groupBy("node").agg(F.sum("n").alias("meets")), "node")
+    marks = [F.expr(f"bit_xor(xxhash64(node, {i}))").alias(f"m{i}") for i in (0, 1)]
+    filled = ranked.groupBy("band", "key").agg(F.first("n").alias("n"), F.expr("max_by(node, struct(meets, -node))").alias("pivot"), *marks)
+    # one bucket of those that hold the same texts
+    chosen = cut(filled.groupBy("n", "m0", "m1", "pivot").agg(F.min(F.struct("band", "key")).alias("b")).select("b.band", "b.key", "n", "pivot"))
+    held = cut(join_split(met.drop("n"), chosen, ["band", "key"], hot_keys(chosen), ["node"]))
+    wanted = held.select("node").distinct().join(texts.select("node", F.col("first.doc_id").alias("of"), F.col("first.x").alias("said")), "node")
+    known = src.join(wanted, src["doc_id"].eqNullSafe(wanted["of"]) & (src["x"] == wanted["said"]))
+    known = cut(known.select("node", "text").dropDuplicates(["node"]))
+
+    links = cut(_verified(held.where("node <> pivot").select(F.col("pivot").alias("a"), F.col("node").alias("b")).distinct(), known, idf, threshold, width))
     found = cut(components(links))
 
-    labelled = held.where("n > 2").join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
-    open_ = labelled.groupBy("band", "key").agg(F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 <> c1").select("band", "key")
-    blocks = F.ceil(F.col("n") / BLOCK).cast("int")
-    placed = (
-        labelled.join(open_, ["band", "key"])
-        .withColumn("blocks", blocks)
-        .withColumn("mine", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
-        .select("band", "key", "node", "component", "mine", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
-        .select("band", "key", F.least("mine", "other").alias("lo"), F.greatest("mine", "other").alias("hi"), "node", "component")
-    )
-    units = placed.join(known, "node").repartition("band", "key", "lo", "hi").sortWithinPartitions("band", "key", "lo", "hi")
-    more = cut(block_links(units, idf, threshold, width))
+    several = held.where("n > 2").select("band", "key", "node").join(known.select("node", F.length("text").alias("chars")), "node")
+    more = cut(block_links(_units(_placed(several, found), known), idf, threshold, width))
     if not more.isEmpty():
-        found = components(links.union(more))
+        found = _joined(found, more)
 
-    named = texts.select("h1", "h2", "node").join(found, "node", "left").select("h1", "h2", F.coalesce("component", "node").alias("class_id"))
-    return signed.select("doc_id", "h1", "h2").join(named, ["h1", "h2"]).select("doc_id", "class_id")
+    named = texts.select("h1", "h2", "first", "node").join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
+    heads = named.groupBy("component").agg(F.min("first").alias("head"))
+    return signed, named.join(heads, "component").select("h1", "h2", "first", F.col("head.doc_id").alias("class_id"), "head")
 
 
-def keep_one(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
-    """The rows of docs whose doc_id names its class: one document of each group, whole.
-
-    Rows with a null doc_id stay if no numbered row is like them.
-    """
-    classes = near_duplicates(docs, threshold)
-    kept = classes.where("class_id IS NULL OR doc_id = class_id").select(F.col("doc_id").alias("__kept")).distinct()
-    return docs.join(kept, docs["doc_id"].eqNullSafe(kept["__kept"]), "left_semi")
+def _verified(pairs: DataFrame, known: DataFrame, idf: Broadcast, threshold: float, width: int) -> DataFrame:
+    """The links among different pairs (a, b)."""
+    pairs = pairs.join(known.select(F.col("node").alias("b"), F.col("text").alias("text_b")), "b")
+    hot = hot_keys(pairs.groupBy("a").agg(F.count("*").alias("n")))
+    pairs = join_split(pairs, known.select(F.col("node").alias("a"), F.col("text").alias("text_a")), ["a"], hot, ["b"])
+    return verify(pairs.sortWithinPartitions("a"), idf, threshold, width)
+
+
+def _placed(several: DataFrame, found: DataFrame) -> DataFrame:
+    """Members of the buckets with more than one component: band, key, node, component, main (the
+    bucket's largest component), inner, outer (blocks inside and outside of it)."""
+    labelled = several.join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
+    sizes = labelled.groupBy("band", "key", "component").agg(F.count("*").alias("m"), F.sum(F.coalesce("chars", F.lit(0))).alias("said"))
+    top = F.max(F.struct("m", "component", "said")).alias("top")
+    blocks = lambda m, said: F.greatest(F.ceil(m / BLOCK), F.ceil(said / BLOCK_CHARS)).cast("int")
+    main = sizes.groupBy("band", "key").agg(top, F.sum("m").alias("n"), F.sum("said").alias("said")).where("top.m < n").select(
+        "band", "key", F.col("top.component").alias("main"), "n",
+        blocks(F.col("top.m"), F.col("top.said")).alias("inner"), blocks(F.col("n") - F.col("top.m"), F.col("said") - F.col("top.said")).alias("outer"),
+    )
+    main = cut(main)
+    return join_split(labelled, main, ["band", "key"], hot_keys(main), ["node"])
+
+
+def _joined(found: DataFrame, links: DataFrame) -> DataFrame:
+    """found after the components at the ends of links (a, b) became one."""
+    of_a, of_b = (found.select(F.col("node").alias(c), F.col("component").alias(f"c{c}")) for c in "ab")
+    edges = links.join(of_a, "a", "left").join(of_b, "b", "left")
+    ends = edges.select(F.coalesce("ca", "a").alias("a"), F.coalesce("cb", "b").alias("b"))
+    moved = cut(components(ends).select(F.col("node").alias("was"), F.col("component").alias("to")))
+    every = found.unionByName(moved.join(found.select(F.col("node").alias("was")), "was", "left_anti").select(F.col("was").alias("node"), F.col("was").alias("component")))
+    return cut(every.join(moved, every["component"] == moved["was"], "left").select("node", F.coalesce("to", "component").alias("component")))
+
+
+def _units(placed: DataFrame, known: DataFrame) -> DataFrame:
+    """band, key, lo, hi, node, component, text: blocks of texts outside of a bucket's largest component
+    (lo), each with one block (hi) of those inside, or with a later one of those outside."""
+    dealt = placed.withColumn("h", F.xxhash64("node", F.lit(7)))
+    dealt = dealt.withColumn("mine", F.when(F.col("component") == F.col("main"), F.pmod("h", "inner")).otherwise(F.pmod("h", "outer")).cast("int"))
+    pair = lambda lo, hi: F.struct(lo.cast("int").alias("lo"), hi.cast("int").alias("hi"))
+    inside = F.transform(F.sequence(F.lit(0), F.col("outer") - 1), lambda lo: pair(lo, F.col("mine")))
+    with_inside = F.transform(F.sequence(F.lit(0), F.col("inner") - 1), lambda hi: pair(F.col("mine"), hi))
+    with_outside = F.transform(
+        F.filter(F.sequence(F.lit(0), F.col("outer") - 1), lambda b: b != F.col("mine")),
+        lambda b: pair(F.least("mine", b), F.col("inner") + F.greatest("mine", b)),
+    )
+    outside = F.concat(with_inside, with_outside)
+    units = F.when(F.col("component") == F.col("main"), inside).otherwise(outside)
+    copies = dealt.select("band", "key", "node", "component", F.explode(units).alias("u")).select("band", "key", "u.lo", "u.hi", "node", "component")
+    return copies.join(known, "node").repartition("band", "key", "lo", "hi").sortWithinPartitions("band", "key", "lo", "hi")
+
+
+def keep_one(docs: DataFrame, threshold: float = THRESHOLD, width: int = WIDTH) -> DataFrame:
+    """One row of docs for each class: that with the least doc_id (of several with it, that with the
+    least hash of its text; of equal rows, any one), whole. A row without a doc_id stays only if no
+    numbered row is like it."""
+    signed, classes = _classes(docs, threshold, width)
+    doc, said, many = free_names(docs, "kept_doc", "kept_said", "kept_many")
+    heads = classes.where("first <=> head").select(F.col("head.doc_id").alias(doc), F.col("head.x").alias(said))
+    same = signed["doc_id"].eqNullSafe(heads[doc]) & (signed["x"] == heads[said])
+    kept = cut(signed.select("doc_id", "x").join(heads, same).groupBy(doc, said).agg((F.count("*") > 1).alias(many)))
+    out = docs.join(kept, docs["doc_id"].cast("long").eqNullSafe(kept[doc]) & (F.xxhash64(docs["text"]) == kept[said]))
+    single = out.where(~F.col(many)).select(*docs.columns)
+    if kept.where(F.col(many)).isEmpty():
+        return single
+    repeated = out.where(F.col(many)).dropDuplicates([doc, said]).select(*docs.columns)
+    return single.unionByName(repeated)
