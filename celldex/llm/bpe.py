@@ -10,7 +10,8 @@ linear in the word.
 
 The text handling is that of the word-end vocabulary file: special strings are cut out first, the
 rest is brought to NFC and lower case, split into words, numbers and marks, and each of these is
-encoded on its own with an end mark at its last byte.
+encoded on its own with an end mark at its last byte. Where that handling and the library's differ on
+a code point (their Unicode tables differ), the library's own is used.
 """
 
 from __future__ import annotations
@@ -37,6 +38,12 @@ END_MARK = "</w>"
 #: The pattern of the vocabulary file, with its white space class written out.
 SPACE = r"\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
 WORDS = regex.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|\p{{L}}+|\p{{N}}|[^{SPACE}\p{{L}}\p{{N}}]+")
+#: All but the ranges of code points on whose class, case and composition Python's and the library's
+#: Unicode tables agree (they are of different years). Texts with any other code point take the library's own path.
+ODD = re.compile(
+    "[^\x00-\u0557\u058d-\u07fc\u0900-\u09fd\u0a00-\u0c3b\u0e01-\u0eb9\u0ebb-\u1714\u1716-\u1abe\u1ad0-\u1c88\u1c90-\u1df5"
+    "\u1e00-\u208e\u20a0-\ua7ca\uab70-\ud7ff\ue000-\uffff\U0001f000-\U0002b739]"
+)
 #: Separators that str.split() takes for white space and the pattern does not.
 ODD_SPACE = re.compile("[\x1c-\x1f]")
 
@@ -54,6 +61,24 @@ def byte_symbols() -> list[str]:
     return out
 
 
+_BYTE_OF = {c: b for b, c in enumerate(byte_symbols())}
+
+
+def _lowered(text: str) -> str:
+    if not text.isascii():
+        # per-character lower case has no special final sigma
+        text = unicodedata.normalize("NFC", text).replace("Σ", "σ")
+    return text.lower()
+
+
+def _words_of(run: str) -> list[str]:
+    """The words, numbers and marks of a lowered text without white space."""
+    core = run.rstrip(",.;:!?")
+    if not core or core.isalpha():  # a word, marks, or a word and the marks that follow it
+        return [x for x in (core, run[len(core) :]) if x]
+    return WORDS.findall(run)
+
+
 class WordBpe:
     """Encoder and decoder for one vocabulary file; holds caches, so one for each process."""
 
@@ -63,6 +88,7 @@ class WordBpe:
     def __init__(self, path: str):
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
+        self.path, self._library = path, None
         vocab: dict[str, int] = spec["model"]["vocab"]
         self.special = {x["content"]: x["id"] for x in spec["added_tokens"]}
         size = max([*vocab.values(), *self.special.values()]) + 1
@@ -204,10 +230,9 @@ class WordBpe:
         return self._plain(text)
 
     def _plain(self, text: str) -> bytes:
-        if not text.isascii():
-            # per-character lower case has no special final sigma
-            text = unicodedata.normalize("NFC", text).replace("Σ", "σ")
-        text = text.lower()
+        if not text.isascii() and ODD.search(text):
+            return b"".join(map(self.encode_piece, self.library_pieces(text)))
+        text = _lowered(text)
         if ODD_SPACE.search(text):
             return b"".join(map(self.encode_word, WORDS.findall(text)))
         runs = text.split()
@@ -223,16 +248,27 @@ class WordBpe:
 
     def _run(self, run: str) -> bytes:
         """The ids of text without white space, remembered."""
+        if run.isalpha():
+            return self.encode_word(run)
         got = self.known.get(run) or self.older.get(run)
         if got is None:
-            core = run.rstrip(",.;:!?")
-            if not core or core.isalpha():  # a word, marks, or a word and the marks that follow it
-                got = (self.encode_word(core) if core else b"") + (self.encode_word(run[len(core) :]) if len(core) < len(run) else b"")
-            else:
-                got = b"".join(map(self.encode_word, WORDS.findall(run)))
+            got = b"".join(map(self.encode_word, _words_of(run)))
         self.known[run] = got
         return got
 
+    def library_pieces(self, text: str) -> list[str]:
+        """The library's own normal form and split of a text, as byte-level strings."""
+        if self._library is None:
+            from tokenizers import Tokenizer
+
+            whole = Tokenizer.from_file(self.path)
+            self._library = whole.normalizer, whole.pre_tokenizer
+        normalizer, splitter = self._library
+        return [piece for piece, _ in splitter.pre_tokenize_str(normalizer.normalize_str(text))]
+
+    def encode_piece(self, piece: str) -> bytes:
+        return self.encode_word(bytes(map(_BYTE_OF.__getitem__, piece)).decode("utf-8", "replace"))
+
     def encode(self, text: str) -> np.ndarray:
         return np.frombuffer(self.encode_bytes(text), self.dtype)
 

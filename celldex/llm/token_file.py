@@ -23,7 +23,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from celldex.llm.bpe import WordBpe
+from celldex.llm.bpe import WordBpe, byte_symbols
 from celldex.llm.common import cut, doc_chunks, prepare, range_bounds, run_of, shared_dir, shuffle_partitions
 
 #: Ids between two checkpoints, ids after which a block ends, longest code.
@@ -160,7 +160,7 @@ class LibraryWords(WordBpe):
         for unused in ("automaton", "by_symbols", "merge_of", "parts", "rank", "symbols", "sizes", "decimal", "_pairs", "_shorter"):
             delattr(self, unused)
         self.model = Tokenizer.from_file(path).model
-        self.alphabet = str.maketrans({chr(b): c for b, c in enumerate(_byte_symbols())})
+        self.alphabet = str.maketrans({chr(b): c for b, c in enumerate(byte_symbols())})
 
     def encode_word(self, word: str) -> bytes:
         got = self.known.get(word) or self.older.get(word)
@@ -171,12 +171,6 @@ class LibraryWords(WordBpe):
         return got
 
 
-def _byte_symbols() -> list[str]:
-    from celldex.llm.bpe import byte_symbols
-
-    return byte_symbols()
-
-
 _KNOWN: dict[str, LibraryWords] = {}
 
 
