@@ -6,6 +6,9 @@ short items, so that the filter below stays sharp). Such a part shares at least
 q-grams with the item, on diagonals (place in the text less place in the item) at most k apart. So
 shared q-grams are counted in diagonal bands of width 2k that overlap by half; bands with enough are
 aligned with the item, within the band, and the edits are counted exactly.
+
+Items below MIN_ITEM code points are too short for the filter and for edits to mean much: they occur
+where they stand letter for letter, with no letter or digit right before or after them.
 """
 
 from __future__ import annotations
@@ -13,13 +16,14 @@ from __future__ import annotations
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
+import ahocorasick
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from celldex.llm.common import doc_chunks, prepare
+from celldex.llm.common import doc_chunks, prepare, stored
 
-#: q-gram length, edits per code point, shortest item searched, code points of items in one pass.
+#: q-gram length, edits per code point, shortest item searched with edits, code points of items in one pass.
 Q, RATE, MIN_ITEM, PASS_CHARS = 8, 0.1, 24, 4_000_000
 #: Shared q-grams looked at together; bounds memory where a text repeats a q-gram of an item.
 MAX_HITS = 4_000_000
@@ -66,9 +70,21 @@ class Index:
     item: np.ndarray
     place: np.ndarray
     present: np.ndarray = field(repr=False)
-
-
-def build(items: list[tuple[int, str]], q: int = Q, rate: float = RATE) -> Index:
+    short: ahocorasick.Automaton | None = None
+
+
+def build(items: list[tuple[int, str]], q: int = Q, rate: float = RATE, min_item: int = MIN_ITEM) -> Index:
+    """The index of (item_id, normal form); short items get an automaton that gives (item_id, size)."""
+    short: dict[str, list[int]] = {}
+    for i, t in items:
+        if 0 < len(t) < min_item:
+            short.setdefault(t, []).append(i)
+    automaton = ahocorasick.Automaton() if short else None
+    for t, ids in short.items():
+        automaton.add_word(t, (ids, len(t)))
+    if automaton is not None:
+        automaton.make_automaton()
+    items = [x for x in items if len(x[1]) >= min_item]
     points = [code_points(t) for _, t in items]
     m = np.array([len(p) for p in points], np.int64)
     edits = np.minimum((rate * m).astype(np.int64), np.maximum((m - q) // (q + q // 4), 0))
@@ -80,7 +96,7 @@ def build(items: list[tuple[int, str]], q: int = Q, rate: float = RATE) -> Index
     hashes, first = np.unique(flat[order], return_index=True)
     present = np.zeros(1 << _FILTER_BITS, bool)
     present[(hashes >> np.uint64(64 - _FILTER_BITS)).astype(np.int64)] = True
-    return Index([i for i, _ in items], points, edits, m - q + 1 - edits * q, hashes, np.append(first, len(flat)), item[order], place[order], present)
+    return Index([i for i, _ in items], points, edits, m - q + 1 - edits * q, hashes, np.append(first, len(flat)), item[order], place[order], present, automaton)
 
 
 def align(items: list[np.ndarray], regions: list[np.ndarray], width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -111,10 +127,24 @@ def align(items: list[np.ndarray], regions: list[np.ndarray], width: int) -> tup
 
 
 def search(index: Index, texts: list[str], q: int = Q) -> list[tuple[int, int, int, int, int]]:
-    """(text, item, edits, start, end) for each pair of text and item that match, at its best place.
+    """(text, item_id, edits, start, end) for each pair of text and item that match, at its best place.
 
     Places are code points of the normal form of the text.
     """
+    found = [(d, index.ids[i], *x) for d, i, *x in _near(index, texts, q)]
+    if index.short is not None:
+        for d, t in enumerate(map(normal, texts)):
+            seen = set()
+            for last, (ids, size) in index.short.iter(t):
+                lo, hi = last + 1 - size, last + 1
+                if ids[0] not in seen and not (lo and t[lo - 1].isalnum()) and not t[hi : hi + 1].isalnum():
+                    seen.add(ids[0])
+                    found += [(d, i, 0, lo, hi) for i in ids]
+    return found
+
+
+def _near(index: Index, texts: list[str], q: int) -> list[tuple[int, int, int, int, int]]:
+    """(text, number of the item, edits, start, end), for items searched with edits."""
     if not index.ids or not len(index.hashes):
         return []
     gap = int(index.edits.max()) + 1  # more edits than any match may have
@@ -189,57 +219,63 @@ def _cut(flat: np.ndarray, start: int, size: int) -> np.ndarray:
     return part if start >= 0 else np.concatenate([np.zeros(min(-start, size), np.uint32), part])
 
 
-def indexes(items: DataFrame, pass_chars: int = PASS_CHARS, min_item: int = MIN_ITEM) -> Iterator[Index]:
-    """Indexes of at most pass_chars code points of items each (or of one longer item)."""
-    held, size = [], 0
+def chunks(items: DataFrame, pass_chars: int = PASS_CHARS) -> Iterator[tuple[list[tuple[int, str]], bool]]:
+    """The items (id, normal form), at most pass_chars code points of them (or one longer item) at a
+    time, and whether these are the last. The driver holds two such lists at most."""
+    held, size, full = [], 0, None
     for r in items.select("item_id", "text").where("text IS NOT NULL").toLocalIterator():
         text = normal(r["text"])
-        if len(text) < min_item:
-            continue
         if held and size + len(text) > pass_chars:
-            yield build(held)
-            held, size = [], 0
-        held.append((r["item_id"], text))
-        size += len(text)
+            if full:
+                yield full, False
+            full, held, size = held, [], 0
+        if text:
+            held.append((r["item_id"], text))
+            size += len(text)
+    if full:
+        yield full, not held
     if held:
-        yield build(held)
+        yield held, True
 
 
-def find_leaks(docs: DataFrame, items: DataFrame) -> DataFrame:
+def find_leaks(docs: DataFrame, items: DataFrame, pass_chars: int = PASS_CHARS) -> DataFrame:
     """doc_id, item_id, edits, start_char, end_char: each item that occurs in a text, at its best place.
 
     Places count code points of the text in lower case with single spaces. Null or empty texts match
-    nothing; items below MIN_ITEM code points in this form, and null ones, are not searched. Rows
-    that repeat a doc_id give their rows each. Items beyond PASS_CHARS code points are searched in
-    further passes over docs, so what is broadcast stays bounded.
+    nothing, nor do null or empty items. Rows that repeat a doc_id or item_id give their rows each;
+    other columns are not read; an empty table on either side gives an empty table. Items beyond
+    pass_chars code points are searched in further passes over docs: each but the last is written
+    before the next is read, so the driver and the workers hold the index of one pass.
     """
     spark = prepare(docs.sparkSession)
     schema = "doc_id long, item_id long, edits int, start_char long, end_char long"
     src = docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].alias("text"))
     out = None
-    for index in indexes(items):
-        shared = spark.sparkContext.broadcast(index)
+    for held, last in chunks(items, pass_chars):
+        shared = spark.sparkContext.broadcast(build(held))
 
         def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
             for (keys,), texts in doc_chunks(batches):
                 rows = search(shared.value, texts)
-                ids = shared.value.ids
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array([keys[r[0]] for r in rows], pa.int64()), pa.array([ids[r[1]] for r in rows], pa.int64()), *(pa.array([r[i] for r in rows], t) for i, t in ((2, pa.int32()), (3, pa.int64()), (4, pa.int64())))],
+                    [pa.array([keys[r[0]] for r in rows], pa.int64()), *(pa.array([r[i] for r in rows], t) for i, t in ((1, pa.int64()), (2, pa.int32()), (3, pa.int64()), (4, pa.int64())))],
                     names=["doc_id", "item_id", "edits", "start_char", "end_char"],
                 )
 
         found = src.mapInArrow(run, schema)
+        if not last:
+            found = stored(found)
+            shared.destroy()
         out = found if out is None else out.unionByName(found)
     return spark.createDataFrame([], schema) if out is None else out
 
 
-def keep_clean(docs: DataFrame, items: DataFrame) -> DataFrame:
-    """The rows of docs in whose text no item occurs, with all their columns."""
+def keep_clean(docs: DataFrame, items: DataFrame, pass_chars: int = PASS_CHARS) -> DataFrame:
+    """The rows of docs in whose text no item occurs, with all their columns; passes as in find_leaks."""
     spark = prepare(docs.sparkSession)
     at = docs.columns.index("text")
-    for index in indexes(items):
-        shared = spark.sparkContext.broadcast(index)
+    for held, last in chunks(items, pass_chars):
+        shared = spark.sparkContext.broadcast(build(held))
 
         def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
             for batch in batches:
@@ -252,4 +288,7 @@ def keep_clean(docs: DataFrame, items: DataFrame) -> DataFrame:
                 yield batch.filter(pa.array(clean))
 
         docs = docs.mapInArrow(run, docs.schema)
+        if not last:
+            docs = stored(docs)
+            shared.destroy()
     return docs

@@ -137,8 +137,8 @@ def edit(text: str, following: str) -> str:
 def compare_with_next(docs: DataFrame, lex: np.ndarray | None = None) -> DataFrame:
     """doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next.
 
-    The next document is the one after it in ascending doc_id (null first, equal numbers in order of
-    their text; after the last: the first). Texts are shuffled once, compressed, into runs of the
+    The next document is the one after it in ascending doc_id (null first, equal numbers in an
+    order that their texts alone decide; after the last: the first). Texts are shuffled once, compressed, into runs of the
     order; the first document of a run also goes to the run before it, so that runs are complete and
     no run is held in memory. Null texts count as empty; an empty table gives an empty table.
     """

@@ -41,7 +41,7 @@ def text_grams(texts: list[str], orders: tuple[int, ...] = ORDERS, bits: int = H
         keep = np.ones(len(rolling), bool)
         for back in range(n - 1):  # those that begin in the last n - 1 places of a text
             at = ends - 1 - back
-            keep[at[at < len(keep)]] = False
+            keep[at[(at >= 0) & (at < len(keep))]] = False
         mixed = rolling[keep]
         mixed = (mixed ^ (mixed >> np.uint64(29))) * _MUL
         yield (mixed >> np.uint64(64 - bits)).astype(np.int64), begins
