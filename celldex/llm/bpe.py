@@ -29,7 +29,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
-from celldex.llm.common import doc_chunks, prepare
+from celldex.llm.common import CACHES, doc_chunks, prepare
 
 #: Symbols are bytes, as characters below 256; one that ends a word is moved up by this much.
 END = 0x100
@@ -289,6 +289,7 @@ class WordBpe:
 
 
 _KNOWN: dict[str, WordBpe] = {}
+CACHES["bpe"] = _KNOWN
 
 
 def tokenizer(path: str) -> WordBpe:
@@ -328,7 +329,7 @@ def encode_decode(
 
     def run(batches):
         tok = tokenizer(path)
-        for (keys,), texts in doc_chunks(batches):
+        for (keys,), texts in doc_chunks(batches, keep="bpe"):
             raw = [tok.encode_bytes(t) for t in texts]
             counts = np.array([len(r) for r in raw], np.int64) // tok.dtype.itemsize
             flat = np.frombuffer(b"".join(raw), tok.dtype)

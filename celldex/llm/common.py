@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import os
 import tempfile
 import uuid
@@ -9,11 +10,12 @@ from collections.abc import Iterable, Iterator
 from pathlib import Path
 
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Code points handled together by the numpy kernels; bounds their temporary arrays.
-CHUNK_CHARS = 1 << 20
+CHUNK_CHARS = 1 << 18
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -70,24 +72,43 @@ def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
+#: What operators remember in a worker from one task to the next, by the operator's name.
+CACHES: dict[str, dict] = {}
+_TRIM = getattr(ctypes.CDLL(None), "malloc_trim", None)
+
+
 def doc_chunks(
-    batches: Iterable[pa.RecordBatch], text: int = 1, max_chars: int = CHUNK_CHARS
+    batches: Iterable[pa.RecordBatch], text: int = 1, max_chars: int = CHUNK_CHARS, keep: str = ""
 ) -> Iterator[tuple[list[list], list[str]]]:
     """Lists of the other columns and of texts, in runs of about max_chars; null text: empty.
 
-    A text is never cut: one longer than max_chars makes a run of its own.
+    A text is never cut: one longer than max_chars makes a run of its own. Spark uses a worker again for
+    other operators, so what these left in CACHES goes first (but for that of keep), and at the end free
+    memory goes back to the system.
     """
+    for name, cache in CACHES.items():
+        if name != keep:
+            cache.clear()
+    yield from _chunks(batches, text, max_chars)
+    pa.default_memory_pool().release_unused()
+    if _TRIM is not None:
+        _TRIM(0)
+
+
+def _chunks(batches: Iterable[pa.RecordBatch], text: int, max_chars: int) -> Iterator[tuple[list[list], list[str]]]:
     for batch in batches:
-        cols = [batch.column(i).to_pylist() for i in range(batch.num_columns) if i != text]
-        texts = [t or "" for t in batch.column(text).to_pylist()]
+        column = batch.column(text)
+        sizes = pc.fill_null(pc.utf8_length(column), 0).to_pylist()
         lo = size = 0
-        for i, t in enumerate(texts):
-            if i > lo and size + len(t) > max_chars:
-                yield [c[lo:i] for c in cols], texts[lo:i]
+        for i, n in enumerate([*sizes, max_chars + 1]):
+            if i > lo and size + n > max_chars:
+                # only the run at hand becomes Python objects
+                yield (
+                    [batch.column(c).slice(lo, i - lo).to_pylist() for c in range(batch.num_columns) if c != text],
+                    [t or "" for t in column.slice(lo, i - lo).to_pylist()],
+                )
                 lo, size = i, 0
-            size += len(t)
-        if lo < len(texts):
-            yield [c[lo:] for c in cols], texts[lo:]
+            size += n
 
 
 def range_bounds(df: DataFrame, key: str, parts: int) -> list[int]:

@@ -35,12 +35,12 @@ from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from celldex.llm.common import cut, doc_chunks, free_names, hot_keys, join_split, prepare
+from celldex.llm.common import CHUNK_CHARS, cut, doc_chunks, free_names, hot_keys, join_split, prepare
 from celldex.llm.components import components
 
 WIDTH, THRESHOLD, DF_ROWS, DF_BITS, BANDS, ROWS = 5, 0.8, 2, 19, 12, 3
 #: Texts of a block, and code points of a block of longer texts, on average.
-BLOCK, BLOCK_CHARS = 512, 1 << 20
+BLOCK, BLOCK_CHARS = 512, 1 << 19
 #: Bits of a hashed shingle; the rest of 64 hold the number of its text in a run of texts.
 SHINGLE_BITS = 44
 #: Random triples for each sample; a shingle picks one by its hash.
@@ -88,8 +88,17 @@ def word_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
 def features(texts: list[str], width: int = WIDTH) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Distinct hashed shingles of each text, sorted, how often each occurs in it, its text, and words
     per text."""
-    flat, sizes = word_hashes(texts)
-    return (*_features(flat, sizes, width), sizes)
+    done, parts = 0, []
+    while not parts or done < len(texts):  # in runs, for the memory that hashing takes
+        upto, size = done, 0
+        while upto < len(texts) and (upto == done or size + len(texts[upto]) <= CHUNK_CHARS):
+            size += len(texts[upto])
+            upto += 1
+        flat, sizes = word_hashes(texts[done:upto])
+        got, tf, owner = _features(flat, sizes, width)
+        parts.append((got, tf, owner + done, sizes))
+        done = upto
+    return tuple(np.concatenate(x) for x in zip(*parts, strict=True))
 
 
 def _features(flat: np.ndarray, sizes: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -301,15 +310,12 @@ def block_links(units: DataFrame, idf: Broadcast, threshold: float, width: int)
         both = np.zeros((len(outer), n))
         order = np.argsort(cols, kind="stable")
         rows, unit, cols = rows[order], unit[order], cols[order]
-        step = 4096
+        step = 1024
         for lo in range(0, int(cols[-1]) + 1 if len(cols) else 0, step):
             i, j = np.searchsorted(cols, (lo, lo + step))
             m = np.zeros((n, step), np.float32)
             m[rows[i:j], cols[i:j] - lo] = np.sqrt(unit[i:j])
             both += m[outer] @ m.T
-        like = both / np.maximum(total[outer, None] + total[None, :] - both, 1e-12)
-        x, y = np.nonzero((like >= threshold - 1e-5) & (comp[outer, None] != comp[None, :]))
-        near, x = like[x, y], outer[x]
         up = {c: c for c in set(comps)}
         exact: dict[int, Weighted] = {}
 
@@ -319,16 +325,18 @@ def block_links(units: DataFrame, idf: Broadcast, threshold: float, width: int)
                 c = up[c]
             return c
 
-        for p, q, close in zip(x.tolist(), y.tolist(), near.tolist(), strict=True):
-            a, b = find(comps[p]), find(comps[q])
-            if a != b:
-                if abs(close - threshold) < 1e-4:  # single precision cannot tell
-                    for k in (p, q):
-                        exact.setdefault(k, Weighted(texts[k], idf.value, width))
-                    if exact[p].likeness(exact[q]) < threshold:
-                        continue
-                up[a] = b
-                yield nodes[p], nodes[q]
+        for k, p in enumerate(outer.tolist()):
+            like = both[k] / np.maximum(total[p] + total - both[k], 1e-12)
+            for q in np.flatnonzero((like >= threshold - 1e-5) & (comp != comps[p])).tolist():
+                a, b = find(comps[p]), find(comps[q])
+                if a != b:
+                    if abs(like[q] - threshold) < 1e-4:  # single precision cannot tell
+                        for x in (p, q):
+                            exact.setdefault(x, Weighted(texts[x], idf.value, width))
+                        if exact[p].likeness(exact[q]) < threshold:
+                            continue
+                    up[a] = b
+                    yield nodes[p], nodes[q]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         unit, held = None, ([], [], [])

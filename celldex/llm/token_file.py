@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from celldex.llm.bpe import WordBpe, byte_symbols
-from celldex.llm.common import cut, doc_chunks, prepare, range_bounds, run_of, shared_dir, shuffle_partitions
+from celldex.llm.common import CACHES, cut, doc_chunks, prepare, range_bounds, run_of, shared_dir, shuffle_partitions
 
 #: Ids between two checkpoints, ids after which a block ends, longest code.
 STEP, BLOCK_IDS, MAX_BITS = 128, 1 << 16, 20
@@ -172,6 +172,7 @@ class LibraryWords(WordBpe):
 
 
 _KNOWN: dict[str, LibraryWords] = {}
+CACHES["token_file"] = _KNOWN
 
 
 def _library(path: str) -> LibraryWords:
@@ -199,7 +200,7 @@ def encode_ids(docs: DataFrame, path: str, end_id: int | None, id_col: str = "do
         tok = _library(path)
         tail = b"" if end_id is None else tok.raw[end_id]
         squeeze = zstandard.ZstdCompressor(level=1, write_content_size=False, write_checksum=False)
-        for (keys,), texts in doc_chunks(batches):
+        for (keys,), texts in doc_chunks(batches, keep="token_file"):
             raw = [tok.encode_bytes(t) + tail for t in texts]
             yield pa.RecordBatch.from_arrays(
                 [
