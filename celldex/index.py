@@ -41,7 +41,7 @@ class CellIndex:
     def locate(self, probes: DataFrame) -> DataFrame:
         """q_id, leaf_id (a cell's code for ``grid``) of each probe."""
         if self.kind == "quad":
-            return quadtree.leaf_of(quadtree.probe_cells(probes, self.space), self.tree).select("q_id", "leaf_id")
+            return directory.find(quadtree.probe_cells(probes, self.space), self.tree).select("q_id", "leaf_id")
         cells = quadtree.probe_cells(probes, self.space)
         if self.kind == "grid":
             return cells.select("q_id", F.col("z").alias("leaf_id"))

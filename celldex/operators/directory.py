@@ -28,6 +28,38 @@ def intervals(tree: Tree) -> DataFrame:
     return tree.leaves.select("z_lo", "z_hi", "leaf_id", "depth")
 
 
+#: Depth of the nodes that intervals are dealt to for a look-up.
+BUCKET_DEPTH = 6
+
+
+def find(df: DataFrame, tree: Tree, code: str = "z", entries: DataFrame | None = None, stale: DataFrame | None = None) -> DataFrame:
+    """df with leaf_id, leaf_depth and visits: the directory's entry of its cell names the leaf.
+
+    One equi-join, so df does not grow: on the cell's code with the entries (z, node_id) of a directory at
+    hand, otherwise on the coarse node above the cell, within which one interval of codes holds the cell.
+    stale: entries that may be out of date; visits are then 1 and the hops from the named node to the leaf.
+    """
+    if stale is not None:
+        met = df.join(stale.select(F.col("z").alias(code), F.col("node_id").alias("named")), code)
+        now = resolve(met.select(F.col(code).alias("z"), F.col("named").alias("node_id")).distinct(), tree)
+        now = now.select(F.col("z").alias(code), "leaf_id", depth_of(F.col("leaf_id")).alias("leaf_depth"), (F.col("hops") + 1).alias("visits"))
+        return met.drop("named").join(now, code)
+    if entries is not None:
+        met = df.join(entries.select(F.col("z").alias(code), F.col("node_id").alias("leaf_id")), code)
+        return met.withColumn("leaf_depth", depth_of(F.col("leaf_id"))).withColumn("visits", F.lit(1))
+    return _in_intervals(df, tree, code, BUCKET_DEPTH).withColumn("visits", F.lit(1))
+
+
+def _in_intervals(df: DataFrame, tree: Tree, code: str, bucket_depth: int) -> DataFrame:
+    """df with leaf_id and leaf_depth: leaves are dealt to the nodes of bucket_depth that they meet."""
+    levels = tree.space.levels
+    d = min(bucket_depth, levels)
+    lo, hi = (shift_down(F.col(c), 2 * (levels - d)) for c in ("z_lo", "z_hi"))
+    held = intervals(tree).select(F.explode(F.sequence(lo, hi)).alias("bucket"), F.col("z_lo").alias("from_code"), F.col("z_hi").alias("to_code"), "leaf_id", F.col("depth").alias("leaf_depth"))
+    src = df.withColumn("bucket", prefix_at(F.col(code), d, levels))
+    return src.join(held, "bucket").where(F.col(code).between(F.col("from_code"), F.col("to_code"))).drop("bucket", "from_code", "to_code")
+
+
 def status(is_leaf: Column, was_merged: Column) -> Column:
     """leaf, merged (into an ancestor) or divided; both flags together are illegal."""
     return F.when(is_leaf & was_merged, "illegal").when(is_leaf, "leaf").when(was_merged, "merged").otherwise("divided")
@@ -73,12 +105,8 @@ def locate_lazy(probes: DataFrame, directory: DataFrame, tree: Tree) -> DataFram
 
 def locate_intervals(probes: DataFrame, tree: Tree, bucket_depth: int = 4) -> DataFrame:
     """As locate() over intervals: leaves are dealt to coarse nodes, then z_lo <= z <= z_hi decides."""
-    levels = tree.space.levels
-    d = min(bucket_depth, levels)
-    lo, hi = (shift_down(F.col(c), 2 * (levels - d)) for c in ("z_lo", "z_hi"))
-    held = intervals(tree).withColumn("bucket", F.explode(F.sequence(lo, hi)))
-    src = probe_cells(probes, tree.space).withColumn("bucket", prefix_at(F.col("z"), d, levels))
-    return src.join(held, "bucket").where("z BETWEEN z_lo AND z_hi").select("q_id", "ix", "iy", "leaf_id", F.lit(1).alias("visits"))
+    met = _in_intervals(probe_cells(probes, tree.space), tree, "z", bucket_depth)
+    return met.select("q_id", "ix", "iy", "leaf_id", F.lit(1).alias("visits"))
 
 
 def stats(directory: DataFrame, tree: Tree) -> DataFrame:
@@ -99,23 +127,26 @@ def probe_beside(direction: str) -> tuple[Column, Column]:
     return col, row
 
 
-def neighbor(leaves: DataFrame, direction: str, tree: Tree, keep_border: bool = True) -> DataFrame:
-    """leaf_id, dir, nbr_id, steps (1 look-up), tree_steps (edges up to the common ancestor and down)."""
+def neighbor(leaves: DataFrame, direction: str, tree: Tree, keep_border: bool = True, stale: DataFrame | None = None) -> DataFrame:
+    """leaf_id, dir, nbr_id, steps (1 look-up, and the hops of a stale directory), tree_steps (edges up
+    to the common ancestor and down)."""
     levels, last = tree.space.levels, tree.space.side - 1
     col, row = probe_beside(direction)
-    src = leaves.select("leaf_id", "depth", "z_lo", "z_hi", col.alias("px"), row.alias("py")).withColumn("inside", F.col("px").between(0, last) & F.col("py").between(0, last))
-    src = src.withColumn("z", F.when(F.col("inside"), zcode(F.col("px"), F.col("py"))))
-    got = leaf_of(src.where("inside").select("leaf_id", "depth", "z_lo", "z").withColumnRenamed("leaf_id", "own_id").withColumnRenamed("depth", "own_depth"), tree)
+    # the explodes of one value keep nested code expressions from being copied into each other
+    spot = F.explode(F.array(F.struct("leaf_id", "depth", "z_lo", col.alias("px"), row.alias("py")))).alias("s")
+    src = leaves.select(spot).select("s.*").withColumn("inside", F.col("px").between(0, last) & F.col("py").between(0, last))
+    probe = src.where("inside").select(F.col("leaf_id").alias("own_id"), F.col("depth").alias("own_depth"), "z_lo", F.explode(F.array(zcode(F.col("px"), F.col("py")))).alias("z"))
+    got = find(probe, tree, stale=stale)
     meet = F.least(common_depth(F.col("z_lo"), F.col("z"), levels), F.col("own_depth"))
-    got = got.select(F.col("own_id").alias("leaf_id"), F.col("leaf_id").alias("nbr_id"), ((F.col("own_depth") - meet) + (F.col("leaf_depth") - meet)).cast("int").alias("tree_steps"))
+    got = got.select(F.col("own_id").alias("leaf_id"), F.col("leaf_id").alias("nbr_id"), ((F.col("own_depth") - meet) + (F.col("leaf_depth") - meet)).cast("int").alias("tree_steps"), F.col("visits").alias("steps"))
     out = src.select("leaf_id").join(got, "leaf_id", "left" if keep_border else "inner")
-    return out.select("leaf_id", F.lit(direction).alias("dir"), "nbr_id", F.when(F.col("nbr_id").isNotNull(), 1).alias("steps"), "tree_steps")
+    return out.select("leaf_id", F.lit(direction).alias("dir"), "nbr_id", "steps", "tree_steps")
 
 
-def adjacency(tree: Tree, of: DataFrame | None = None) -> DataFrame:
+def adjacency(tree: Tree, of: DataFrame | None = None, entries: DataFrame | None = None, stale: DataFrame | None = None) -> DataFrame:
     """leaf_id, nbr_id, touch: every leaf that meets a leaf (of ``of``, or all) at a side or a corner.
 
-    Each leaf looks up the cells around it, so the work is the total perimeter.
+    Each leaf looks up the cells around it in the directory, so the work is the total perimeter.
     """
     last = tree.space.side - 1
     src = (of if of is not None else tree.leaves).select(F.col("leaf_id").alias("own_id"), "x0", "y0", "x1", "y1")
@@ -131,8 +162,8 @@ def adjacency(tree: Tree, of: DataFrame | None = None) -> DataFrame:
     ring = src.withColumn("cell", F.explode(F.concat(rows, cols))).select("own_id", "x0", "y0", "x1", "y1", "cell.ix", "cell.iy").where(F.col("ix").between(0, last) & F.col("iy").between(0, last))
     corner = ~F.col("ix").between(F.col("x0"), F.col("x1")) & ~F.col("iy").between(F.col("y0"), F.col("y1"))
     ring = ring.select("own_id", zcode(F.col("ix"), F.col("iy")).alias("z"), corner.alias("corner"))
-    met = leaf_of(ring, tree)
+    met = find(ring, tree, entries=entries, stale=stale)
     return met.groupBy(F.col("own_id").alias("leaf_id"), F.col("leaf_id").alias("nbr_id")).agg(F.when(F.min("corner"), "corner").otherwise("side").alias("touch"))
 
 
-__all__ = ["adjacency", "ancestors", "eager", "initial", "intervals", "locate", "locate_intervals", "locate_lazy", "neighbor", "repair", "resolve", "stats", "status"]
+__all__ = ["adjacency", "ancestors", "eager", "find", "initial", "intervals", "locate", "locate_intervals", "locate_lazy", "neighbor", "repair", "resolve", "stats", "status"]

@@ -90,21 +90,21 @@ def where(probes: DataFrame, tree_space, points: DataFrame, k: int, capacity: in
     return refine(probes, build(some, tree_space, capacity), some, k)
 
 
-def rounds(probes: DataFrame, tree: Tree, points: DataFrame, k: int) -> DataFrame:
+def rounds(probes: DataFrame, tree: Tree, points: DataFrame, k: int, stale: DataFrame | None = None) -> DataFrame:
     """As refine(), growing leaf by leaf: a round opens the neighbours, within the distance known so far,
-    of the leaves opened last; it ends when none is left. The bound comes from the probe's own surroundings."""
-    from celldex.operators.directory import adjacency
-    from celldex.operators.quadtree import leaf_of
+    of the leaves opened last; it ends when none is left. The bound comes from the probe's own surroundings.
+    Leaves are found in the directory, or in a stale one."""
+    from celldex.operators.directory import adjacency, find
     from celldex.operators.rangeq import _fresh
 
     s = tree.space
     rect = tree.leaves.select("leaf_id", "x0", "y0", "x1", "y1")
     limit = bounds(probes, tree, k).select("q_id", "qx", "qy", "z", "bound")
-    now = _fresh(leaf_of(limit, tree).select("q_id", "qx", "qy", "bound", "leaf_id"))
+    now = _fresh(find(limit, tree, stale=stale).select("q_id", "qx", "qy", "bound", "leaf_id"))
     found = now
     while not now.isEmpty():
         fresh = now.select("leaf_id").distinct().join(rect, "leaf_id")
-        step = now.join(adjacency(tree, fresh).select("leaf_id", "nbr_id"), "leaf_id").select("q_id", "qx", "qy", "bound", F.col("nbr_id").alias("leaf_id")).distinct()
+        step = now.join(adjacency(tree, fresh, stale=stale).select("leaf_id", "nbr_id"), "leaf_id").select("q_id", "qx", "qy", "bound", F.col("nbr_id").alias("leaf_id")).distinct()
         gap = mindist(F.col("qx"), F.col("qy"), F.lit(s.min_x) + F.col("x0") * s.cell_w, F.lit(s.min_y) + F.col("y0") * s.cell_h, F.lit(s.min_x) + (F.col("x1") + 1) * s.cell_w, F.lit(s.min_y) + (F.col("y1") + 1) * s.cell_h)
         step = step.join(rect, "leaf_id").where(F.col("bound").isNull() | (gap <= F.col("bound"))).select("q_id", "qx", "qy", "bound", "leaf_id")
         now = _fresh(step.join(found.select("q_id", "leaf_id"), ["q_id", "leaf_id"], "left_anti").select("q_id", "qx", "qy", "bound", "leaf_id"))

@@ -7,33 +7,36 @@ from pyspark.sql import functions as F
 
 from celldex.functions.cells import in_box, node_id, shift_down, shift_up, unzcode, zcode
 from celldex.functions.space import Space
-from celldex.operators import kernels
+from celldex.operators import directory, kernels
 from celldex.operators.grid import covered_cells, range_cells
-from celldex.operators.quadtree import Tree, assign, leaf_of
+from celldex.operators.quadtree import Tree, assign
 
 BOX = ("cx0", "cy0", "cx1", "cy1")
 
 
 def _fresh(df: DataFrame) -> DataFrame:
-    """df with its lineage cut, in the folder that all executors share."""
+    """df with its lineage cut, in the folder that all executors share (a temporary one only on one machine)."""
     import tempfile
 
     sc = df.sparkSession.sparkContext
     if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="celldex-checkpoint-"))
+        named = sc.getConf().get("spark.checkpoint.dir")
+        if not named and not sc.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="celldex-checkpoint-"))
     return df.checkpoint(eager=True)
 
 
-def leaves_in_ranges(ranges: DataFrame, tree: Tree, plan: str = "cells") -> DataFrame:
+def leaves_in_ranges(ranges: DataFrame, tree: Tree, plan: str = "cells", stale: DataFrame | None = None) -> DataFrame:
     """q_id, leaf_id, covered: every leaf that meets a range, and is it wholly inside?
 
-    ``cells`` enumerates the range's cells and looks them up at once. ``frontier`` walks from the lower
+    ``cells`` enumerates the range's cells and looks them up in the directory (or in a stale one) at once. ``frontier`` walks from the lower
     left corner to the right and up, all ranges together, a round of look-ups at a time. ``kernel`` walks
     each range on its own over a broadcast leaf table. ``tree`` descends from the root.
     """
     boxes = range_cells(ranges, tree.space)
     if plan == "cells":
-        got = leaf_of(covered_cells(boxes).select("q_id", "z"), tree).select("q_id", "leaf_id").distinct()
+        got = directory.find(covered_cells(boxes).select("q_id", "z"), tree, stale=stale).select("q_id", "leaf_id").distinct()
     elif plan == "kernel":
         got = kernels.sweep_ranges(boxes, tree).select("q_id", "leaf_id")
     elif plan == "frontier":
@@ -61,7 +64,7 @@ def _frontier(boxes: DataFrame, tree: Tree) -> DataFrame:
     rect = tree.leaves.select("leaf_id", "x0", "y0", "x1", "y1")
 
     def look(probes: DataFrame) -> DataFrame:
-        met = leaf_of(probes.withColumn("z", zcode(F.col("px"), F.col("py"))), tree).drop("leaf_depth", "z").join(rect, "leaf_id")
+        met = directory.find(probes.withColumn("z", zcode(F.col("px"), F.col("py"))), tree).drop("leaf_depth", "visits", "z").join(rect, "leaf_id")
         return met.withColumns({"cx": F.greatest("x0", "cx0"), "cy": F.greatest("y0", "cy0")}).dropDuplicates(["q_id", "leaf_id"])
 
     cols = ["q_id", *BOX, "leaf_id", "cx", "cy", "x1", "y1", "round"]

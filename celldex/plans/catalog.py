@@ -346,6 +346,10 @@ def _neighbor(way: str, n: str):
         t = tree(s, d, n)
         return D.neighbor(t.leaves, way, t)
 
+    if n == "ship":  # the same by equality on (depth, column, row) of the node that holds the cell, for a large set
+        by_node = f"""met AS (SELECT l.leaf_id AS own_id, o.* FROM leaf l CROSS JOIN (SELECT unnest(range(0, {L + 1})) AS d) JOIN leaf o ON o.depth = d AND o.px = (({px}) >> ({L} - d)) AND o.py = (({py}) >> ({L} - d)))"""
+        sql = sql.replace(f"LEFT JOIN leaf o ON {px} BETWEEN o.x0 AND o.x1 AND {py} BETWEEN o.y0 AND o.y1", "LEFT JOIN met o ON o.own_id = l.leaf_id")
+        return f"neighbor_{way.lower()}_{n}", run, with_sql(oracle.tree(n, L, CAP), by_node, sql)
     return f"neighbor_{way.lower()}_{n}", run, with_sql(oracle.tree(n, L, CAP), sql)
 
 
@@ -356,6 +360,23 @@ add("adjacent_leaves", lambda s, d: D.adjacency(tree(s, d, "move")), with_sql(or
   FROM leaf a JOIN leaf b ON a.leaf_id <> b.leaf_id AND b.x0 <= a.x1 + 1 AND b.x1 >= a.x0 - 1 AND b.y0 <= a.y1 + 1 AND b.y1 >= a.y0 - 1"""))
 
 
+def _neighbor_lazy(n):
+    """Eastern neighbours over the directory of half of the points: steps are 1 and the hops to the leaf of now."""
+
+    def run(s, d):
+        t = tree(s, d, n)
+        return D.neighbor(t.leaves, "E", t, stale=D.eager(half_tree(s, d, n))).drop("tree_steps")
+
+    half = oracle.tree(n, L, CAP, cte="_h", of=f"(SELECT * FROM cell WHERE {HALF})")
+    sql = """SELECT l.leaf_id, 'E' AS dir, o.leaf_id AS nbr_id, CAST(1 + abs(o.depth - h.depth) AS INTEGER) AS steps FROM leaf l
+      LEFT JOIN leaf o ON l.x1 + 1 BETWEEN o.x0 AND o.x1 AND l.y0 BETWEEN o.y0 AND o.y1 LEFT JOIN leaf_h h ON l.x1 + 1 BETWEEN h.x0 AND h.x1 AND l.y0 BETWEEN h.y0 AND h.y1"""
+    return f"neighbor_lazy_{n}", run, with_sql(oracle.tree(n, L, CAP), half, sql)
+
+
+for _n in ("move", "time"):
+    add(*_neighbor_lazy(_n))
+
+
 # ---------------------------------------------------------------- range search
 
 

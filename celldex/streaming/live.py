@@ -18,7 +18,8 @@ from pyspark.sql.types import LongType, StructField, StructType
 from celldex.functions.cells import prefix_at
 from celldex.functions.space import Space, with_cells
 from celldex.operators.grid import covered_cells, range_cells
-from celldex.operators.quadtree import Tree, from_cells, leaf_of
+from celldex.operators.directory import find
+from celldex.operators.quadtree import Tree, from_cells
 from celldex.sources.points import EPOCH_2024
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
@@ -28,7 +29,10 @@ def shared_folder(spark: SparkSession) -> str:
     """A new folder under the one all executors share."""
     import tempfile
 
-    base = spark.sparkContext.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="celldex-stream-")
+    base = spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if not base and not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+    base = base or tempfile.mkdtemp(prefix="celldex-stream-")
     return f"{base}/stream-{uuid.uuid4().hex}"
 
 
@@ -63,7 +67,7 @@ def run(stream: DataFrame, mode: str = "append", keys: list[str] | None = None)
 
 def route(stream: DataFrame, tree: Tree) -> DataFrame:
     """Each live point with its leaf: one equi-join with the leaves of a snapshot."""
-    return leaf_of(with_cells(stream, tree.space, "drop"), tree)
+    return find(with_cells(stream, tree.space, "drop"), tree).drop("visits")
 
 
 def maintain(stream: DataFrame, space: Space, capacity: int, deleted: str | None = None) -> Tree:
