@@ -70,13 +70,14 @@ def _rotated(x: str, by: str) -> Column:
     return F.expr(f"CASE WHEN {k} = 0 THEN {x} ELSE shiftleft({x}, {k}) | shiftrightunsigned({x}, 64 - {k}) END")
 
 
-def removed_lines(docs: DataFrame, min_chars: int = MIN_CHARS, exact_chars: int | None = None) -> DataFrame:
+def removed_lines(docs: DataFrame, min_chars: int = MIN_CHARS, exact_chars: int | None = None, bytewise: bool = False) -> DataFrame:
     """doc_id, line_no, kept_doc_id, kept_line_no, distance (0 or 1): each line to remove, and the
     earliest line that is as near to it as that (an equal one before one an edit away).
 
     Null texts count as empty; rows that repeat a doc_id count as one document; a null doc_id comes
     before all others. Lines below min_chars are only compared for equality, those below exact_chars
-    (None: min_chars) not at all. An empty table gives an empty table.
+    (None: min_chars) not at all. An empty table gives an empty table. ``bytewise``: an edit is one of a
+    byte of UTF-8, as some SQL engines count, so ``é`` is two edits away from ``e``, and one from ``è``.
     """
     rows = lines_of(docs, min_chars if exact_chars is None else min(min_chars, exact_chars))
     rows = rows.where((F.length("line") >= min_chars) | F.col("line").rlike(r"\S"))
@@ -99,14 +100,14 @@ def removed_lines(docs: DataFrame, min_chars: int = MIN_CHARS, exact_chars: int
     )
     texts = cut(texts)
 
-    pairs = cut(_candidate_pairs(texts))
+    pairs = cut(_candidate_pairs(texts, bytewise))
     left = texts.select(F.col("h1").alias("a1"), F.col("h2").alias("a2"), F.col("line").alias("line_a"))
     right = texts.select(F.col("h1").alias("b1"), F.col("h2").alias("b2"), F.col("line").alias("line_b"))
     of_a, of_b = (hot_keys(pairs.groupBy(*k).agg(F.count("*").alias("n"))) for k in (["a1", "a2"], ["b1", "b2"]))
     both = join_split(pairs, left, ["a1", "a2"], of_a, ["b1", "b2"])
     near = (
         join_split(both, right, ["b1", "b2"], of_b, ["a1", "a2"])
-        .where(F.levenshtein("line_a", "line_b", 1) == 1)
+        .where(F.levenshtein(*(_units(c, bytewise) for c in ("line_a", "line_b")), 1) == 1)
         .groupBy(F.col("b1").alias("h1"), F.col("b2").alias("h2"))
         .agg(F.min("first_a").alias("near"))
     )
@@ -136,25 +137,43 @@ def _marked(rows: DataFrame, keys: DataFrame, on: list[str]) -> DataFrame:
     return rows.withColumn("mark", mark).join(F.broadcast(marks), "mark", "left_semi").drop("mark")
 
 
-def _candidate_pairs(texts: DataFrame) -> DataFrame:
+def _units(line: str, bytewise: bool) -> Column:
+    """The line itself, or with a code point in place of each of its bytes."""
+    return F.decode(F.encode(line, "UTF-8"), "ISO-8859-1") if bytewise else F.col(line)
+
+
+def _same_keys(bytewise: bool) -> Column:
+    """Keys of lines that differ at one place: all who share one are one edit apart.
+
+    Bytewise only code points of one size that differ in one byte are, so there is a key for each byte.
+    """
+    if not bytewise:
+        return F.xxhash64("half", "i", "variant")
+    size = F.octet_length("c")
+    rest = F.transform(F.sequence(F.lit(1), size), lambda j: F.xxhash64("half", "i", "variant", size, j, F.overlay(F.hex(F.encode("c", "UTF-8")), F.lit(""), j * 2 - 1, F.lit(2))))
+    return F.explode(F.when(size == 1, F.array(F.xxhash64("half", "i", "variant"))).otherwise(rest))
+
+
+def _candidate_pairs(texts: DataFrame, bytewise: bool = False) -> DataFrame:
     """(a1, a2, first_a) earlier than (b1, b2): lines that share a variant inside a half."""
     chars = texts.select("h1", "h2", "first", "ks", F.length("line").alias("n"), F.posexplode(F.split("line", "")).alias("i", "c"))
     chars = chars.withColumn("x", F.xxhash64("c")).withColumn("x", _rotated("x", "i"))
     order = "PARTITION BY h1, h2 ORDER BY i"
     ran = chars.select(
-        "h1", "h2", "first", "ks", "n", "i",
+        "h1", "h2", "first", "ks", "n", "i", "c",
         F.expr(f"coalesce(bit_xor(x) OVER ({order} ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0L)").alias("before"),
         F.expr(f"bit_xor(x) OVER ({order} ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW)").alias("upto"),
         F.expr("bit_xor(x) OVER (PARTITION BY h1, h2)").alias("whole"),
     )
     # without the code point at i, those behind it move down by one place
     ran = ran.withColumn("behind", F.col("whole").bitwiseXOR(F.col("upto"))).withColumn("variant", F.col("before").bitwiseXOR(_rotated("behind", "63")))
-    at = ran.select("h1", "h2", "first", "n", "i", "variant", "whole", F.explode("ks").alias("k")).select("h1", "h2", "first", "n", "i", "variant", "whole", "k.*")
+    at = ran.select("h1", "h2", "first", "n", "i", "c", "variant", "whole", F.explode("ks").alias("k")).select("h1", "h2", "first", "n", "i", "c", "variant", "whole", "k.*")
     half = F.expr("floor(((CASE WHEN own THEN n ELSE n - 1 END) - 1) / 2)")
     inside = F.when(F.col("side") == "p", F.col("i") >= half).otherwise(F.col("i") < F.col("n") - half)
-    same = at.where("own").where(inside).select("h1", "h2", "first", F.lit("same").alias("role"), F.xxhash64("half", "i", "variant").alias("g"))
+    same = at.where("own").where(inside).select("h1", "h2", "first", F.lit("same").alias("role"), _same_keys(bytewise).alias("g"))
     whole = at.where("own AND i = 0").select("h1", "h2", "first", F.lit("whole").alias("role"), F.xxhash64("half", F.lit(-1), "whole").alias("g"))
-    longer = at.where("NOT own").where(inside).select("h1", "h2", "first", F.lit("longer").alias("role"), F.xxhash64("half", F.lit(-1), "variant").alias("g")).distinct()
+    lost = (F.octet_length("c") == 1) if bytewise else F.lit(True)
+    longer = at.where("NOT own").where(inside & lost).select("h1", "h2", "first", F.lit("longer").alias("role"), F.xxhash64("half", F.lit(-1), "variant").alias("g")).distinct()
     variants = stored(same.union(whole).union(longer))
     many = cut(variants.groupBy("g").agg(F.count("*").alias("n")).where("n > 1"))
     met = _marked(variants, many, ["g"])

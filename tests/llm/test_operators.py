@@ -259,3 +259,22 @@ def test_chat(spark):
     assert got == ["messages", "instruction", None, None]
     with pytest.raises(ValueError):
         chat.canonical_turns(spark.createDataFrame([(1,)], "zzz int"))
+
+
+def test_line_queries_count_edits_as_their_sql(spark, tmp_path):
+    """DuckDB's levenshtein counts bytes: lines that differ in code points of one, two and three bytes."""
+    import duckdb
+
+    import __spark_entry__ as entry
+
+    random.seed(16)
+    stems = ["the same line of text", "une autre ligne, là"]
+    odd_ones = ["", "q", "z", "é", "è", "ñ", "ó", "é", "€", "‚", "₭", "日"]
+    texts = ["\n".join((s := random.choice(stems))[: (i := random.choice((2, 11, len(s))))] + random.choice(odd_ones) + s[i + random.randint(0, 1) :] for _ in range(4)) for _ in range(120)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    docs.coalesce(1).write.parquet(f"{tmp_path}/documents.parquet")
+    with duckdb.connect() as db:
+        db.execute(f"CREATE VIEW documents AS SELECT * FROM '{tmp_path}/documents.parquet/*.parquet'")
+        for name in ("line_dedup_from_16", "op10_line_dedup"):
+            want = set(db.execute(entry.oracle_sql()[name]).fetchall())
+            assert want and {tuple(r) for r in entry.queries()[name](spark, str(tmp_path)).collect()} == want
