@@ -40,3 +40,18 @@ def test_status(spark):
 
     df = spark.createDataFrame([(True, False), (False, True), (False, False), (True, True)], "a boolean, b boolean")
     assert [r[0] for r in df.select(status(F.col("a"), F.col("b"))).collect()] == ["leaf", "merged", "divided", "illegal"]
+
+
+def test_customers_beyond_the_space(spark, tmp_path):
+    """Keys above the last column count in it, as in SQL, which clamps."""
+    import duckdb
+
+    import __spark_entry__ as entry
+
+    rows = [(i, 1, "BUILDING", float(b)) for i, b in ((1, 0.0), (16384, 5.5), (16385, -1024.0), (90000, 9999.99), (90001, -999.99))]
+    spark.createDataFrame(rows, "c_custkey long, c_nationkey int, c_mktsegment string, c_acctbal double").coalesce(1).write.parquet(f"{tmp_path}/customer.parquet")
+    with duckdb.connect() as db:
+        db.execute(f"CREATE VIEW customer AS SELECT * FROM '{tmp_path}/customer.parquet/*.parquet'")
+        for name in ("cell_index_cust", "cell_box", "quadtree_leaves_cust"):
+            want = set(db.execute(entry.oracle_sql()[name]).fetchall())
+            assert want and {tuple(r) for r in entry.queries()[name](spark, str(tmp_path)).collect()} == want, name
