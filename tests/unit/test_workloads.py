@@ -70,3 +70,11 @@ def test_every_size_of_all_probes(spark, small, monkeypatch):
     monkeypatch.setattr(catalog, "tree", lambda *_: FakeTree)
     got = entry.queries()["range_leaves_frontier_move"](spark, small)
     assert {r.d: r["count"] for r in got.groupBy("d").count().collect()} == dict.fromkeys(SEVEN, 1000)
+
+
+def test_directory_before_any_insert_reads_its_points(spark, small):
+    got = entry.queries()["directory_initial"](spark, small)
+    assert [x for x in got.inputFiles() if "events.parquet" in x]
+    rows = got.collect()
+    assert len(rows) == 4096 and {(r.node_id, r.epoch) for r in rows} == {(0, 0)}
+    assert sum(r.to_come for r in rows) == point_set(spark, small, "move").count()
