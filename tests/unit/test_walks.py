@@ -106,3 +106,14 @@ def test_replay_equals_one_by_one(spark):
         assert (got[i].depth_at_access, got[i].splits_triggered, got[i].dql_hops) == (depth, new, depth - last.get(z, 0)), i
         last[z] = depth
     assert F is not None
+
+
+def test_walks_collect_no_table(spark, monkeypatch):
+    """Each probe is given its surroundings, once for all k: leaves and points are not gathered on the driver."""
+    space, rows, p, t = _setup(spark)
+    monkeypatch.setattr(kernels, "gather_leaves", lambda *_: 1 / 0)
+    q = [(1, 1.0, 5.0), (2, 64.0, 64.0), (3, -9.0, 80.0)]
+    probes = spark.createDataFrame(q, "q_id long, qx double, qy double")
+    want = {(k, i, n + 1, o) for k in (1, 9) for i, qx, qy in q for n, (_, o) in enumerate(sorted((((x - qx) ** 2 + (y - qy) ** 2) ** 0.5, o) for o, x, y in rows)[:k])}
+    for method in ("outward", "top_down", "rings"):
+        assert {(r.k, r.q_id, r.rank, r.obj_id) for r in kernels.knn_walk(probes, t, p, (1, 9), method).collect()} == want
