@@ -117,3 +117,26 @@ def test_walks_collect_no_table(spark, monkeypatch):
     want = {(k, i, n + 1, o) for k in (1, 9) for i, qx, qy in q for n, (_, o) in enumerate(sorted((((x - qx) ** 2 + (y - qy) ** 2) ** 0.5, o) for o, x, y in rows)[:k])}
     for method in ("outward", "top_down", "rings"):
         assert {(r.k, r.q_id, r.rank, r.obj_id) for r in kernels.knn_walk(probes, t, p, (1, 9), method).collect()} == want
+
+
+def test_shared_parts_are_made_once(spark):
+    """Arrivals and leaves met are written and read again; the cells of ranges are not broadcast."""
+    from celldex.operators import replay
+
+    space, _, p, t = _setup(spark)
+    r = spark.createDataFrame([(1, 3.0, 3.0, 9.0, 10.0)], "q_id long, qx double, qy double, qw double, qh double")
+    for made in (replay.replay(p, space, 5), rangeq.search(r, t, p), rangeq.count(r, t, p)):
+        assert [f for f in made.inputFiles() if "/kept-" in f]
+    plan = grid.range_search(r, grid.build(p, space), space)._jdf.queryExecution().executedPlan().toString()
+    assert "SortMergeJoin" in plan and "BroadcastHashJoin" not in plan
+
+
+def test_numbering_goes_where_nobody_reads_it(spark):
+    from celldex.functions.ordering import numbered
+
+    df = spark.range(500).selectExpr("id * 37 % 101 AS a", "id AS b")
+    got = numbered(df, "nth", "a", "b")
+    rows = sorted((r.a, r.b) for r in df.collect())
+    assert {(r.a, r.b): r.nth for r in got.collect()} == {x: i + 1 for i, x in enumerate(rows)}
+    plan = got.select("a")._jdf.queryExecution().executedPlan().toString()
+    assert "Window" not in plan and "Join" not in plan
