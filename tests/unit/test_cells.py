@@ -55,3 +55,24 @@ def test_customers_beyond_the_space(spark, tmp_path):
         for name in ("cell_index_cust", "cell_box", "quadtree_leaves_cust"):
             want = set(db.execute(entry.oracle_sql()[name]).fetchall())
             assert want and {tuple(r) for r in entry.queries()[name](spark, str(tmp_path)).collect()} == want, name
+
+
+def test_tables_are_constants(spark, monkeypatch):
+    """A table of 256 entries, and the bounds of runs, are one constant each, not a call and a node an entry."""
+    from pyspark.sql.functions import builtin
+
+    from celldex.functions.cells import unzcode, zcode
+    from celldex.functions.ordering import numbered
+
+    calls, real = [], builtin._invoke_function
+    monkeypatch.setattr(builtin, "_invoke_function", lambda *a: calls.append(a[0]) or real(*a))
+    df = spark.createDataFrame([(0, 0), (1, 0), (0, 1), (1023, 514), (None, 3), (65535, 65535)], "x int, y int").withColumn("z", zcode(F.col("x"), F.col("y")))
+    got = df.select("x", "y", *unzcode(F.col("z"))).collect()
+    assert len(calls) < 300
+    assert all((a, b) == (x, y) for x, y, a, b in got if x is not None)
+    keys = spark.createDataFrame([(None,), *((v % 61 - 30.5,) for v in range(400)), (float("nan"),)], "a double").withColumn("b", F.monotonically_increasing_id())
+    plan = (got := numbered(keys, "nth", "a", "b"))._jdf.queryExecution().analyzed().toString()
+    assert plan.count("CASE WHEN") < 8
+    place = {r.b: r.nth for r in got.collect()}
+    rows = sorted(keys.collect(), key=lambda r: (r.a is not None, r.a is not None and r.a != r.a, r.a or 0.0, r.b))
+    assert [place[r.b] for r in rows] == list(range(1, 403))
