@@ -11,6 +11,8 @@ as like as the share of sub-lexicons with a term of either that give them the sa
 from __future__ import annotations
 
 import hashlib
+import re
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -32,43 +34,69 @@ MAX_TERMS = 400_000
 MAX_LEXICON = 4_000_000
 
 _TERM = regex.compile(r"[\p{L}\p{N}]+")
+#: The same for lower-case ASCII, where the standard library's faster search finds the same runs.
+_ASCII = re.compile(r"[a-z0-9]+")
 _MUL = np.uint64(0x9E3779B97F4A7C15)
-_SEEN: dict[str, int] = {}
 
 
-def term_hashes(text: str) -> np.ndarray:
-    """Hashes of the distinct terms of a text, sorted."""
-    global _SEEN
-    words = set(_TERM.findall(text.lower()))
+class _Hashes(dict):
+    """Hashes of the terms met so far."""
+
+    def __missing__(self, word: str) -> int:
+        h = self[word] = xxhash.xxh3_64_intdigest(word.encode("utf-8", "replace"))
+        return h
+
+
+_SEEN = _Hashes()
+
+
+def terms_of(text: str) -> set[str]:
+    """The distinct terms of a text."""
+    low = text.lower()
+    return set((_ASCII if low.isascii() else _TERM).findall(low))
+
+
+def hashes_of(words: set[str]) -> np.ndarray:
+    """Hashes of distinct terms, sorted."""
     if len(_SEEN) > 500_000:
-        _SEEN = {}
-    out = np.empty(len(words), np.uint64)
-    for i, w in enumerate(words):
-        h = _SEEN.get(w)
-        if h is None:
-            h = _SEEN[w] = xxhash.xxh3_64_intdigest(w.encode("utf-8", "replace"))
-        out[i] = h
+        _SEEN.clear()
+    out = np.fromiter(map(_SEEN.__getitem__, words), np.uint64, len(words))
     out.sort()
     return out
 
 
+def term_hashes(text: str) -> np.ndarray:
+    """Hashes of the distinct terms of a text, sorted."""
+    return hashes_of(terms_of(text))
+
+
+def both_terms(text: str, following: str) -> tuple[set[str], set[str]]:
+    """terms_of() a text and of edit(text, following); what both begin with is searched once.
+
+    It is cut off at a space, which ends a term and what decides the lower case of a letter before it.
+    """
+    half = len(text) // 2
+    at = max(text.rfind(" ", 0, len(text) - half), 0)
+    common = terms_of(text[:at])
+    return common | terms_of(text[at:]), common | terms_of(text[at : len(text) - half] + following[:half])
+
+
 def lexicon(docs: DataFrame, low: float = LOW, high: float = HIGH) -> np.ndarray:
     """Sorted hashes of the terms in the band, from the document frequencies over all documents."""
     spark = prepare(docs.sparkSession)
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[str, int] = {}
+        held: Counter[str] = Counter()
 
         def batch_of() -> pa.RecordBatch:
             return pa.RecordBatch.from_arrays([pa.array([xxhash.xxh3_64_intdigest(w.encode("utf-8", "replace")) for w in held], pa.uint64()).view(pa.int64()), pa.array(held.values(), pa.int64())], names=["term", "docs"])
 
         for batch in batches:
             for text in batch.column(0).to_pylist():
-                for w in set(_TERM.findall((text or "").lower())):
-                    held[w] = held.get(w, 0) + 1
+                held.update(terms_of(text or ""))
                 if len(held) > MAX_TERMS:
                     yield batch_of()
-                    held = {}
+                    held = Counter()
         if held:
             yield batch_of()
 
@@ -84,25 +112,33 @@ def lexicon(docs: DataFrame, low: float = LOW, high: float = HIGH) -> np.ndarray
 _SALT = np.random.default_rng(77).integers(0, 1 << 63, LEXICONS, np.int64).astype(np.uint64) * np.uint64(2) + np.uint64(1)
 
 
-def fingerprint(terms: np.ndarray, lex: np.ndarray) -> str:
-    """The fingerprint of sorted distinct term hashes.
+def members(lex: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The terms of a lexicon that are in a sub-lexicon, and the sub-lexicons of each as the bits of one number."""
+    masks = np.zeros(len(lex), "<u8")
+    for lo in range(0, len(lex), 65536):
+        part = lex[lo : lo + 65536]
+        for i, salt in enumerate(_SALT):
+            mixed = part * salt
+            mixed ^= mixed >> np.uint64(32)
+            masks[lo : lo + 65536] |= (((mixed * _MUL) >> np.uint64(40)) % np.uint64(SPARSE) == 0).astype("<u8") << np.uint64(i)
+    return lex[masks != 0], masks[masks != 0]
+
+
+def fingerprint(terms: np.ndarray, lex: np.ndarray | tuple[np.ndarray, np.ndarray]) -> str:
+    """The fingerprint of sorted distinct term hashes, by a lexicon or its members().
 
     A text without a term in any sub-lexicon gets ``=`` and a hash of all its terms.
     """
-    every = terms
-    if len(terms) and len(lex):
-        at = np.minimum(np.searchsorted(lex, terms), len(lex) - 1)
-        terms = terms[lex[at] == terms]
-    else:
-        terms = terms[:0]
-    mixed = terms[None, :] * _SALT[:, None]
-    mixed ^= mixed >> np.uint64(32)
-    member = (mixed * _MUL) >> np.uint64(40)
-    row, col = np.nonzero(member % np.uint64(SPARSE) == 0)
-    if not len(row):
-        return f"={xxhash.xxh3_64_hexdigest(every.astype('<u8').tobytes())}"
+    words, masks = members(lex) if isinstance(lex, np.ndarray) else lex
+    if not len(terms) or not len(words):
+        return f"={xxhash.xxh3_64_hexdigest(terms.astype('<u8').tobytes())}"
+    at = np.minimum(np.searchsorted(words, terms), len(words) - 1)
+    at = at[words[at] == terms]
+    if not len(at):
+        return f"={xxhash.xxh3_64_hexdigest(terms.astype('<u8').tobytes())}"
+    row, col = np.nonzero(np.unpackbits(masks[at].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").T)
     cuts = np.searchsorted(row, np.arange(LEXICONS + 1)).tolist()
-    kept = memoryview(terms[col].astype("<u8").tobytes())
+    kept = memoryview(words[at][col].astype("<u8").tobytes())
     return ".".join([f"{xxhash.xxh32_intdigest(kept[8 * lo : 8 * hi]):08x}" if lo < hi else "-" for lo, hi in zip(cuts, cuts[1:], strict=False)])
 
 
@@ -118,7 +154,7 @@ def likeness(a: str, b: str) -> float:
 def fingerprints(docs: DataFrame, lex: np.ndarray | None = None) -> DataFrame:
     """doc_id, fingerprint of every row; null texts count as empty. No shuffle but the lexicon's."""
     spark = prepare(docs.sparkSession)
-    shared = spark.sparkContext.broadcast(lexicon(docs) if lex is None else lex)
+    shared = spark.sparkContext.broadcast(members(lexicon(docs) if lex is None else lex))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -143,7 +179,7 @@ def compare_with_next(docs: DataFrame, lex: np.ndarray | None = None) -> DataFra
     no run is held in memory. Null texts count as empty; an empty table gives an empty table.
     """
     spark = prepare(docs.sparkSession)
-    shared = spark.sparkContext.broadcast(lexicon(docs) if lex is None else lex)
+    shared = spark.sparkContext.broadcast(members(lexicon(docs) if lex is None else lex))
     src = docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].alias("text"))
     bounds = range_bounds(src, "doc_id", shuffle_partitions(spark))
     first = src.select(F.min("doc_id").alias("m"), F.max(F.col("doc_id").isNull()).alias("any_null")).first()
@@ -171,25 +207,35 @@ def compare_with_next(docs: DataFrame, lex: np.ndarray | None = None) -> DataFra
         .sortWithinPartitions("run", "guest", "doc_id", "text")
     )
 
+    def mark_of(text: str) -> str:
+        return fingerprint(term_hashes(text), shared.value)
+
     def walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         large = zstandard.ZstdDecompressor()
-        held: tuple | None = None  # (doc_id, text, fingerprint, run)
+        held: tuple | None = None  # (doc_id, text, run)
+        ready: tuple | None = None  # a row that waits for the fingerprint of the text held
         done = False  # has the run met its first guest?
         for batch in batches:
             rows: list[tuple] = []
             for doc, raw, run, guest in zip(*(batch.column(i).to_pylist() for i in range(4)), strict=True):
-                if held is not None and held[3] != run:
-                    held, done = None, False
+                if held is not None and held[2] != run:
+                    rows += [(*ready, likeness(ready[3], mark_of(held[1])))] if ready else []
+                    held, ready, done = None, None, False
                 if guest and done:
                     continue
                 text = large.decompress(raw).decode("utf-8", "surrogatepass")
-                mark = fingerprint(term_hashes(text), shared.value)
                 if held is not None:
+                    mark, new = (fingerprint(hashes_of(x), shared.value) for x in both_terms(held[1], text))
+                    rows += [(*ready, likeness(ready[3], mark))] if ready else []
                     changed = edit(held[1], text)
-                    new = fingerprint(term_hashes(changed), shared.value)
-                    rows.append((held[0], len(held[1]), hashlib.sha256(changed.encode("utf-8", "replace")).hexdigest(), held[2], new, likeness(held[2], new), likeness(held[2], mark)))
-                held, done = (doc, text, mark, run), guest
+                    ready = (held[0], len(held[1]), hashlib.sha256(changed.encode("utf-8", "replace")).hexdigest(), mark, new, likeness(mark, new))
+                held, done = (doc, text, run), guest
+                if guest and ready:
+                    rows.append((*ready, likeness(ready[3], mark_of(text))))
+                    ready = None
             yield pa.RecordBatch.from_pylist([dict(zip(_OUT.names, r, strict=True)) for r in rows], schema=_OUT)
+        if ready:
+            yield pa.RecordBatch.from_pylist([dict(zip(_OUT.names, (*ready, likeness(ready[3], mark_of(held[1]))), strict=True))], schema=_OUT)
 
     return placed.select("doc_id", "text", "run", "guest").mapInArrow(walk, "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double")
 

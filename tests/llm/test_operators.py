@@ -278,3 +278,20 @@ def test_line_queries_count_edits_as_their_sql(spark, tmp_path):
         for name in ("line_dedup_from_16", "op10_line_dedup"):
             want = set(db.execute(entry.oracle_sql()[name]).fetchall())
             assert want and {tuple(r) for r in entry.queries()[name](spark, str(tmp_path)).collect()} == want
+
+
+def test_op9_searches_a_common_beginning_once(monkeypatch):
+    """A text and its edited text are cut into terms together, with the terms of each as if it were cut alone."""
+    import random
+
+    from celldex.llm import fingerprint
+
+    whole, searched = fingerprint.terms_of, []
+    monkeypatch.setattr(fingerprint, "terms_of", lambda t: searched.append(len(t)) or whole(t))
+    random.seed(3)
+    texts = ["".join(random.choice("aAb9  _ΣσİıßÀ́.,\n 汉٣²­") for _ in range(random.randrange(30))) for _ in range(3000)]
+    for a, b in zip(texts, texts[1:], strict=False):
+        assert fingerprint.both_terms(a, b) == (whole(a), whole(fingerprint.edit(a, b)))
+    searched.clear()
+    fingerprint.both_terms("some words " * 100, "others " * 100)
+    assert sum(searched) < 1700
