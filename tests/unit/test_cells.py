@@ -76,3 +76,23 @@ def test_tables_are_constants(spark, monkeypatch):
     place = {r.b: r.nth for r in got.collect()}
     rows = sorted(keys.collect(), key=lambda r: (r.a is not None, r.a is not None and r.a != r.a, r.a or 0.0, r.b))
     assert [place[r.b] for r in rows] == list(range(1, 403))
+
+
+def test_even_keys_are_numbered_without_quantiles(spark, monkeypatch):
+    """Evenly spread keys take one product a row to their run; a run of its own for each task needs no window."""
+    from celldex.functions import ordering
+
+    real, jobs = ordering._run, []
+    monkeypatch.setattr(ordering, "_run", lambda *a: jobs.append(1) or real(*a))
+    even = [(v * 7 % 1000,) for v in range(2000)]
+    for keys, quantiles in ((even, False), ([*even, (10**12,), (None,), (None,)], True), ([(5,)] * 9, False), ([(None,)] * 3, True), ([], True)):
+        df = spark.createDataFrame(keys, "a long").withColumn("b", F.monotonically_increasing_id()).localCheckpoint()
+        rows = sorted(df.collect(), key=lambda r: (r.a is not None, r.a or 0, r.b))
+        for at_once in (False, True):
+            jobs.clear()
+            got = ordering.numbered(df, "nth", "a", "b", at_once=at_once)
+            assert bool(jobs) == quantiles
+            plan = got._jdf.queryExecution().analyzed().toString()
+            assert ("Window" not in plan) == at_once and (quantiles or "lambda" not in plan)
+            assert [(r.a, r.b) for r in got.orderBy("nth").collect()] == [tuple(r) for r in rows]
+            assert [r.nth for r in got.orderBy("nth").collect()] == list(range(1, len(rows) + 1))
