@@ -24,6 +24,20 @@ def test_outward_trace():
     assert [o for _, o in got] == ["o3", "o2"]
 
 
+def test_distance_walk_ends_among_equal_leaves():
+    """Two leaves at one distance, as around a probe in a corner, are opened once each."""
+    calls, leaves, held = [], {"A": 0.0, "B": 8.0, "C": 8.0}, {"B": [(8.5, "b")], "C": [(9.0, "c")]}
+
+    def around(leaf):
+        calls.append(leaf)
+        assert len(calls) < 50
+        return [x for x in leaves if x != leaf]
+
+    for visited in ("distance", "set"):
+        got, opened = kernels.outward("A", leaves.get, around, lambda x: held.get(x, []), 2, visited)
+        assert got == [(8.5, "b"), (9.0, "c")] and opened == ["A", "B", "C"]
+
+
 def test_sweep_meets_every_leaf():
     random.seed(4)
     for _ in range(300):
@@ -119,6 +133,16 @@ def test_walks_collect_no_table(spark, monkeypatch):
         assert {(r.k, r.q_id, r.rank, r.obj_id) for r in kernels.knn_walk(probes, t, p, (1, 9), method).collect()} == want
 
 
+def test_distance_walk_collects_no_table(spark, monkeypatch):
+    """The walk with the distance test has no limit of points either: its answers are those of brute force, for all k at once."""
+    space, rows, p, t = _setup(spark)
+    monkeypatch.setattr(type(p), "toPandas", lambda *_: 1 / 0)
+    q = [(1, 1.0, 5.0), (2, 64.0, 64.0), (3, -9.0, 80.0)]
+    probes = spark.createDataFrame(q, "q_id long, qx double, qy double")
+    want = {(k, i, n + 1, o) for k in (1, 9) for i, qx, qy in q for n, (_, o) in enumerate(sorted((((x - qx) ** 2 + (y - qy) ** 2) ** 0.5, o) for o, x, y in rows)[:k])}
+    assert {(r.k, r.q_id, r.rank, r.obj_id) for r in kernels.knn_walk(probes, t, p, (1, 9), visited="distance").collect()} == want
+
+
 def test_shared_parts_are_made_once(spark):
     """Arrivals and leaves met are written and read again; the cells of ranges are not broadcast."""
     from celldex.operators import replay
