@@ -19,6 +19,7 @@ from __future__ import annotations
 import hashlib
 import json
 import re
+import string
 import unicodedata
 from collections.abc import Iterable, Iterator
 
@@ -45,7 +46,7 @@ ODD = re.compile(
     "\u1e00-\u208e\u20a0-\ua7ca\uab70-\ud7ff\ue000-\uffff\U0001f000-\U0002b739]"
 )
 #: Separators that str.split() takes for white space and the pattern does not.
-ODD_SPACE = re.compile("[\x1c-\x1f]")
+ODD_SPACE = "\x1c\x1d\x1e\x1f"
 
 
 def byte_symbols() -> list[str]:
@@ -73,7 +74,7 @@ def _lowered(text: str) -> str:
 
 def _words_of(run: str) -> list[str]:
     """The words, numbers and marks of a lowered text without white space."""
-    core = run.rstrip(",.;:!?")
+    core = run.rstrip(string.punctuation)
     if not core or core.isalpha():  # a word, marks, or a word and the marks that follow it
         return [x for x in (core, run[len(core) :]) if x]
     return WORDS.findall(run)
@@ -233,7 +234,7 @@ class WordBpe:
         if not text.isascii() and ODD.search(text):
             return b"".join(map(self.encode_piece, self.library_pieces(text)))
         text = _lowered(text)
-        if ODD_SPACE.search(text):
+        if any(c in text for c in ODD_SPACE):
             return b"".join(map(self.encode_word, WORDS.findall(text)))
         runs = text.split()
         parts = list(map(self.known.get, runs))

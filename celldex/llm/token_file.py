@@ -26,8 +26,11 @@ from pyspark.sql import functions as F
 from celldex.llm.bpe import WordBpe, byte_symbols
 from celldex.llm.common import CACHES, cut, doc_chunks, prepare, range_bounds, run_of, shared_dir, shuffle_partitions
 
-#: Ids between two checkpoints, ids after which a block ends, longest code.
-STEP, BLOCK_IDS, MAX_BITS = 128, 1 << 16, 20
+#: Ids between two checkpoints, ids after which a block ends, longest code. Blocks are decoded a step of all checkpoints
+#: at a time, so larger ones take fewer steps; they are packed by PACK_IDS, which stay in a core's cache.
+STEP, BLOCK_IDS, MAX_BITS, PACK_IDS = 128, 1 << 18, 20, 1 << 15
+#: Ids while they are sorted.
+_IDS = np.dtype("<u2")
 
 
 # ---------------------------------------------------------------- codes
@@ -90,57 +93,64 @@ class Codec:
         self.lengths, self.step = np.asarray(lengths, np.uint8), step
         self.codes = canonical_codes(self.lengths)
         self.top = max(1, int(self.lengths.max(initial=1)))
-        self._table: tuple[np.ndarray, np.ndarray] | None = None
+        self._sizes, self._table = self.lengths.astype(np.int64), None
 
-    def table(self) -> tuple[np.ndarray, np.ndarray]:
-        """For the next ``top`` bits: which symbol begins here, and its length."""
+    def table(self) -> np.ndarray:
+        """For the next ``top`` bits: which symbol begins here, times 32, plus its length."""
         if self._table is None:
             used = np.flatnonzero(self.lengths)
             used = used[np.lexsort((used, self.lengths[used]))]
             span = np.int64(1) << (self.top - self.lengths[used].astype(np.int64))
             fill = (1 << self.top) - int(span.sum())
-            symbols = np.concatenate([np.repeat(used, span), np.zeros(fill, np.int64)]).astype(np.uint32)
-            sizes = np.concatenate([np.repeat(self.lengths[used], span), np.ones(fill, np.uint8)]).astype(np.int64)
-            self._table = symbols, sizes
+            self._table = np.concatenate([np.repeat(used << 5 | self.lengths[used], span), np.ones(fill, np.int64)]).astype(np.uint32)
         return self._table
 
     def pack(self, ids: np.ndarray) -> tuple[bytes, bytes]:
         """The bits, and the checkpoints as little-endian unsigned 32-bit bit offsets."""
         if not len(ids):
             return b"", b""
-        size = self.lengths[ids].astype(np.int64)
-        if not size.all():
-            raise ValueError("an id has no code")
-        end = np.cumsum(size)
-        start = end - size
-        if end[-1] >= 1 << 32:
+        bits, checkpoints, begin = np.zeros(len(ids) * self.top // 32 + 2), [], 0
+        whole = PACK_IDS // self.step * self.step or self.step
+        for lo in range(0, len(ids), whole):
+            some = ids[lo : lo + whole]
+            size = self._sizes[some]
+            if not size.all():
+                raise ValueError("an id has no code")
+            end = np.cumsum(size)
+            end += begin
+            start = end - size
+            begin = int(end[-1])
+            checkpoints.append(start[:: self.step])
+            both = self.codes[some] << (64 - (start & 31) - size).view(np.uint64)
+            word = start >> 5
+            first = int(word[0])
+            word -= first
+            n = int(word[-1]) + 1
+            # a word holds disjoint bits of its ids, so sums are exact and below 2^32
+            bits[first : first + n] += np.bincount(word, both >> np.uint64(32), n)
+            bits[first + 1 : first + n + 1] += np.bincount(word, both & np.uint64(0xFFFFFFFF), n)
+        if begin >= 1 << 32:
             raise ValueError("a block of 2^32 bits or more")
-        word = start >> 5
-        both = self.codes[ids] << (64 - (start & 31) - size).astype(np.uint64)
-        n = int(end[-1] + 31) >> 5
-        # a word holds disjoint bits of its ids, so sums are exact and below 2^32
-        bits = np.bincount(word, (both >> np.uint64(32)).astype(np.float64), n + 1)
-        bits += np.bincount(word + 1, (both & np.uint64(0xFFFFFFFF)).astype(np.float64), n + 1)[: n + 1]
-        return bits[:n].astype(">u4").tobytes(), start[:: self.step].astype("<u4").tobytes()
+        return bits[: begin + 31 >> 5].astype(">u4").tobytes(), np.concatenate(checkpoints).astype("<u4").tobytes()
 
     def unpack(self, bits: bytes, checkpoints: bytes, n: int) -> np.ndarray:
         if not n:
             return np.zeros(0, np.uint32)
-        symbols, sizes = self.table()
+        table = self.table()
         words = np.concatenate([np.frombuffer(bits, ">u4").astype(np.uint64), np.zeros(2, np.uint64)])
+        pairs = (words[:-1] << np.uint64(32) | words[1:]).view(np.int64)
         pos = np.frombuffer(checkpoints, "<u4").astype(np.int64)
         lanes = len(pos)
         out = np.zeros((self.step, lanes), np.uint32)
-        down = np.uint64(64 - self.top)
+        down, mask = 64 - self.top, (1 << self.top) - 1
         last = n - (lanes - 1) * self.step
         for i in range(min(self.step, n)):
             if i == last:
                 pos = pos[:-1]  # the last lane is shorter
-            w = pos >> 5
-            next_bits = (((words[w] << np.uint64(32)) | words[w + 1]) << (pos & 31).astype(np.uint64)) >> down
-            at = next_bits.astype(np.int64)
-            out[i, : len(pos)] = symbols[at]
-            pos = pos + sizes[at]
+            met = table[pairs[pos >> 5] >> (down - (pos & 31)) & mask]
+            out[i, : len(pos)] = met
+            pos = pos + (met & 31)
+        out >>= 5
         return out.T.reshape(-1)[:n] if last == self.step else np.concatenate([out[:, :-1].T.reshape(-1), out[:last, -1]])
 
 
@@ -160,13 +170,18 @@ class LibraryWords(WordBpe):
         for unused in ("automaton", "by_symbols", "merge_of", "parts", "rank", "symbols", "sizes", "decimal", "_pairs", "_shorter"):
             delattr(self, unused)
         self.model = Tokenizer.from_file(path).model
-        self.alphabet = str.maketrans({chr(b): c for b, c in enumerate(byte_symbols())})
+        self.alphabet = byte_symbols()
+
+    def _spelled(self, word: str) -> str:
+        """A word in the vocabulary's characters, one for each byte; most of ASCII stand for themselves."""
+        if word.isascii() and word.isprintable():
+            return word
+        return "".join([self.alphabet[b] for b in word.encode("utf-8", "replace")])
 
     def encode_word(self, word: str) -> bytes:
         got = self.known.get(word) or self.older.get(word)
         if got is None:
-            s = word.encode("utf-8", "replace").decode("latin-1").translate(self.alphabet)
-            got = b"".join([self.raw[t.id] for t in self.model.tokenize(s)])
+            got = b"".join([self.raw[t.id] for t in self.model.tokenize(self._spelled(word))])
         self.known[word] = got
         return got
 
@@ -192,21 +207,20 @@ def _codec(key: str, lengths: bytes) -> Codec:
 
 
 def encode_ids(docs: DataFrame, path: str, end_id: int | None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, n, ids (little-endian unsigned 16-bit, compressed): one row per row of docs."""
+    """doc_id, n, ids (little-endian unsigned 16-bit): one row per row of docs."""
     prepare(docs.sparkSession)
     src = docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].alias("text"))
 
     def run(batches):
         tok = _library(path)
         tail = b"" if end_id is None else tok.raw[end_id]
-        squeeze = zstandard.ZstdCompressor(level=1, write_content_size=False, write_checksum=False)
         for (keys,), texts in doc_chunks(batches, keep="token_file"):
-            raw = [tok.encode_bytes(t) + tail for t in texts]
+            raw = [r + tail for r in map(tok.encode_bytes, texts)]
             yield pa.RecordBatch.from_arrays(
                 [
                     pa.array(keys, pa.int64()),
                     pa.array([len(r) // tok.dtype.itemsize for r in raw], pa.int64()),
-                    pa.array([squeeze.compress(np.frombuffer(r, tok.dtype).astype("<u2").tobytes()) for r in raw], pa.binary()),
+                    pa.array(raw if tok.dtype == _IDS else [np.frombuffer(r, tok.dtype).astype(_IDS).tobytes() for r in raw], pa.binary()),
                 ],
                 names=["doc_id", "n", "ids"],
             )
@@ -215,7 +229,7 @@ def encode_ids(docs: DataFrame, path: str, end_id: int | None, id_col: str = "do
 
 
 def _plain(squeezed: bytes, n: int) -> np.ndarray:
-    return np.frombuffer(zstandard.ZstdDecompressor().decompress(squeezed, max_output_size=max(1, 2 * n)), "<u2")
+    return np.frombuffer(zstandard.ZstdDecompressor().decompress(squeezed, max_output_size=max(1, 2 * n)), _IDS)
 
 
 # ---------------------------------------------------------------- files
@@ -278,18 +292,16 @@ NULL_ID = -(1 << 63)
 
 def _join_spans(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Runs of whole documents of a segment, of about BLOCK_IDS ids each."""
-    squeeze = zstandard.ZstdCompressor(level=3)
+    squeeze = zstandard.ZstdCompressor(level=1)
     segment, keys, sizes, ids, size = None, [], [], [], 0
 
     def span() -> pa.RecordBatch:
-        flat = np.concatenate(ids)
         return pa.RecordBatch.from_arrays(
-            [pa.array([segment], pa.int32()), pa.array([np.array(keys, "<i8").tobytes()]), pa.array([np.array(sizes, "<i8").tobytes()]), pa.array([len(flat)], pa.int64()), pa.array([squeeze.compress(flat.tobytes())])],
+            [pa.array([segment], pa.int32()), pa.array([np.array(keys, "<i8").tobytes()]), pa.array([np.array(sizes, "<i8").tobytes()]), pa.array([size], pa.int64()), pa.array([squeeze.compress(b"".join(ids))])],
             names=["segment", "doc_ids", "sizes", "n", "ids"],
         )
 
-    for batch in batches:
-        cols = batch.to_pydict()
+    for cols in (batch.slice(lo, 512).to_pydict() for batch in batches for lo in range(0, batch.num_rows, 512)):
         for doc, n, raw, seg in zip(cols["doc_id"], cols["n"], cols["ids"], cols["segment"], strict=True):
             if keys and (seg != segment or size + n > BLOCK_IDS):
                 yield span()
@@ -297,7 +309,7 @@ def _join_spans(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             segment = seg
             keys.append(NULL_ID if doc is None else doc)
             sizes.append(n)
-            ids.append(_plain(raw, n))
+            ids.append(raw)
             size += n
     if keys:
         yield span()

@@ -80,6 +80,36 @@ def test_huffman_is_optimal_and_limited():
         token_file.code_lengths(counts, 3)
 
 
+def test_large_blocks_and_marks():
+    """A block is packed by parts, to the bits of its whole; marks at a word's end need no search for words."""
+    from tokenizers import Tokenizer
+
+    rng = np.random.default_rng(4)
+    n = 2 * token_file.PACK_IDS + 77
+    ids = np.minimum(rng.zipf(1.3, n), 3000)
+    codec = token_file.Codec(token_file.code_lengths(np.bincount(ids)))
+    bits, checkpoints = codec.pack(ids)
+    said = [format(int(codec.codes[i]), f"0{codec.lengths[i]}b") for i in ids.tolist()]
+    whole = "".join(said)
+    assert bits == int(whole.ljust(-(-len(whole) // 32) * 32, "0"), 2).to_bytes(-(-len(whole) // 32) * 4, "big")
+    places = np.concatenate([[0], np.cumsum([len(x) for x in said])])[:-1]
+    assert (np.frombuffer(checkpoints, "<u4") == places[:: codec.step]).all()
+    assert (codec.unpack(bits, checkpoints, n) == ids).all()
+
+    ref, words = Tokenizer.from_file(vocabulary_path()), token_file.LibraryWords(vocabulary_path())
+    texts = ["word*** it's --x-- é%% (a) ab'", "a" * 300 + "\x01\x7f~` d'l''ll", "x\x1cy\x1fz 12,5 $$ \x00"]
+    assert [np.frombuffer(words.encode_bytes(t), words.dtype).tolist() for t in texts] == [ref.encode(t, add_special_tokens=False).ids for t in texts]
+
+
+def test_marks_need_no_search(monkeypatch):
+    class Unused:
+        def findall(self, text):
+            raise AssertionError(text)
+
+    monkeypatch.setattr(bpe, "WORDS", Unused())
+    assert [bpe._words_of(w) for w in ("word***", "é%%", "###", "end.'")] == [["word", "***"], ["é", "%%"], ["###"], ["end", ".'"]]
+
+
 def test_language(spark, odd):
     rows = [(i, f"{w} {w[::-1]} und {w}" if i % 2 else f"{w} the {w} of", "de" if i % 2 else "en", 1) for i, w in enumerate(f"w{k}ing" for k in range(60))]
     docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, score int")
