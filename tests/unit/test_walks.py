@@ -164,3 +164,35 @@ def test_numbering_goes_where_nobody_reads_it(spark):
     assert {(r.a, r.b): r.nth for r in got.collect()} == {x: i + 1 for i, x in enumerate(rows)}
     plan = got.select("a")._jdf.queryExecution().executedPlan().toString()
     assert "Window" not in plan and "Join" not in plan
+
+
+def test_cells_are_sent_to_the_points(spark):
+    """Points find their leaf without a shuffle by cell, whatever Spark thinks of the cells' size; ranges are dealt to tasks."""
+    from celldex.plans import catalog
+
+    space, _, p, t = _setup(spark)
+    r = spark.createDataFrame([(1, 3.0, 3.0, 9.0, 10.0)], "q_id long, qx double, qy double, qw double, qh double")
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        plan = rangeq.search(r, t, p)._jdf.queryExecution().executedPlan().toString()
+        assert "BroadcastHashJoin [z#" in plan and "SortMergeJoin [z#" not in plan
+        points = spark.range(300).selectExpr("id AS obj_id", "cast(id % 100 AS double) AS x", "cast(id % 90 AS double) AS y")
+        assert len([f for f in catalog.ranges_of(points, "move", 20).inputFiles() if f.endswith(".parquet")]) > 1
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+
+
+def test_local_times_are_those_of_the_file(spark, tmp_path):
+    """A ship date's place does not hang on the session's time zone, and needs no calendar."""
+    from celldex.sources.points import point_set
+
+    spark.sql("SELECT 1L AS l_orderkey, 1 AS l_linenumber, 2L AS l_partkey, 3L AS l_suppkey, 5.0D AS l_extendedprice, TIMESTAMP_NTZ'1995-07-02 00:00:00' AS l_shipdate").write.parquet(str(tmp_path / "lineitem.parquet"))
+    zone = spark.conf.get("spark.sql.session.timeZone")
+    spark.conf.set("spark.sql.session.timeZone", "America/New_York")
+    try:
+        got = point_set(spark, str(tmp_path), "ship")
+        assert [tuple(r) for r in got.collect()] == [(1, 5.0, 182.0)]
+        assert "cast(l_shipdate" not in got._jdf.queryExecution().optimizedPlan().toString()
+    finally:
+        spark.conf.set("spark.sql.session.timeZone", zone)
