@@ -196,3 +196,34 @@ def test_local_times_are_those_of_the_file(spark, tmp_path):
         assert "cast(l_shipdate" not in got._jdf.queryExecution().optimizedPlan().toString()
     finally:
         spark.conf.set("spark.sql.session.timeZone", zone)
+
+
+def test_all_points_where_there_are_fewer_than_k(spark):
+    """With fewer points than k no distance bounds the search: it meets every leaf, however far."""
+    space = Space(0, 0, 64, 64, 3)
+    rows = [(i, 1.0 + 9 * (i % 5), 1.0 + 9 * (i // 5)) for i in range(20)]
+    p = points_from_rows(spark, rows).cache()
+    t = quadtree.build(p, space, 2).pinned()
+    probes = spark.createDataFrame([(1, 63.0, 63.0), (2, 1.0, 1.0)], "q_id long, qx double, qy double")
+    want = {(q, i) for q in (1, 2) for i, _, _ in rows}
+    assert {(r.q_id, r.obj_id) for r in knn.refine(probes, t, p, 30).collect()} == want
+    assert {(r.q_id, r.obj_id) for r in kernels.knn_walk(probes, t, p, 30, "rings").collect()} == want
+
+
+def test_surroundings_have_small_plans(spark):
+    """Probes are planned once for their bounds; the nodes around them, many for each probe, are not broadcast."""
+    from dataclasses import replace
+
+    from celldex.operators.kept import kept
+
+    _, _, _, t = _setup(spark)
+    probes = spark.range(3).selectExpr("id AS q_id", "id * 20.0D AS qx", "id * 20.0D AS qy")
+    limit = knn.bounds(probes, t, 5)
+    plan = limit._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Range (") == 1 and "BroadcastHashJoin" not in plan
+    plan = knn.near_leaves(kept(limit), replace(t, leaves=kept(t.leaves)))._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("SortMergeJoin") == 2 and "BroadcastHashJoin" not in plan
+    counts = kept(quadtree.level_counts(t.cells, 3))
+    made = quadtree.from_cells(t.cells, t.space, 5, counts=counts)
+    assert set(counts.inputFiles()) <= set(knn.bounds(probes, made, 5).inputFiles())
+    assert set(map(tuple, made.leaves.collect())) == set(map(tuple, t.leaves.collect()))
